@@ -53,30 +53,37 @@ class PieceEncoder:
         code = self.code
         return [array(code, e.ids).tobytes() for e in self.tokenizer.encode_batch_fast(texts, add_special_tokens=False)]
 
-    def _model(self, piece: str) -> bytes:
-        letters = piece if piece.isascii() else "".join([_LETTERS[b] for b in piece.encode()])
-        letters = letters if self.drops_blanks else _LETTERS[32] + letters
-        return array(self.code, [t.id for t in self.tokenizer.model.tokenize(letters)]).tobytes()
-
     def _learn(self, wanted: set[str]) -> None:
         """Cache the ids of these words, each as it stands after a blank."""
+        code, tokenize, spaced, before = self.code, self.tokenizer.model.tokenize, self.spaced, self.before.get
+        lead = "" if self.drops_blanks else _LETTERS[32]
         rest = []
         for w in wanted:
-            known = self.before.get(w)
+            known = before(w)
             if known is not None:
-                self.spaced[w] = known
+                spaced[w] = known
+                continue
+            if w.isalpha() and w.isascii():
+                word, mark = w, ""
             elif m := _PLAIN.fullmatch(w):
                 word, mark = m.groups()
-                if mark and mark not in self.marks:
-                    self.marks[mark] = self._whole([mark])[0]
-                body = self._model(word.lower() if self.drops_blanks else word)
-                self.spaced[w] = body + self.marks[mark] if mark else body
             else:
                 rest.append(w)
+                continue
+            if self.drops_blanks:
+                word = word.lower()
+            if not word.isascii():
+                word = "".join([_LETTERS[b] for b in word.encode()])
+            body = array(code, [t.id for t in tokenize(lead + word)]).tobytes()
+            if mark:
+                if mark not in self.marks:
+                    self.marks[mark] = self._whole([mark])[0]
+                body += self.marks[mark]
+            spaced[w] = body
         blank = "" if self.drops_blanks else " "
         for i in range(0, len(rest), 4096):
             part = rest[i : i + 4096]
-            self.spaced.update(zip(part, self._whole([blank + w for w in part]), strict=True))
+            spaced.update(zip(part, self._whole([blank + w for w in part]), strict=True))
 
     def encode(self, texts: Sequence[str]) -> list[bytes]:
         out: list[bytes] = [b""] * len(texts)
@@ -93,7 +100,7 @@ class PieceEncoder:
                 out[k] = ids
         if len(self.spaced) > self.keep:
             self.before, self.spaced = {w: b for w, b in self.spaced.items() if len(w) <= 64}, {}
-        self._learn(wanted - self.spaced.keys())
+        self._learn({w for w in wanted if w not in self.spaced})
         get = self.spaced.__getitem__
         if self.drops_blanks:
             for k in plain:

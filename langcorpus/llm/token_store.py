@@ -41,6 +41,10 @@ _RECIPE_SCHEMA = (
 )
 
 
+with np.errstate(over="ignore"):
+    _RANDOM = mix64(np.arange(1 << 16, dtype=np.uint64) + np.uint64(1))
+
+
 class _Powers:
     up = np.ones(1, np.uint64)
     down = np.ones(1, np.uint64)
@@ -62,7 +66,7 @@ def cut_points(ids: np.ndarray) -> list[int]:
         return [n]
     up, down = _Powers.upto(n)
     with np.errstate(over="ignore"):
-        sums = np.cumsum(mix64(ids.astype(np.uint64) + np.uint64(1)) * down, dtype=np.uint64)
+        sums = np.cumsum(_RANDOM[ids] * down if ids.itemsize == 2 else mix64(ids.astype(np.uint64) + np.uint64(1)) * down, dtype=np.uint64)
         rolled = sums.copy()
         rolled[WINDOW:] -= sums[:-WINDOW]
         rolled *= up
