@@ -46,7 +46,7 @@ _U = np.uint64
 _SENT = "bucket int, kind int, a bigint, b bigint, n bigint, data binary"
 _NAMES = ["bucket", "kind", "a", "b", "n", "data"]
 _TYPES = [pa.int32(), pa.int32(), pa.int64(), pa.int64(), pa.int64(), pa.binary()]
-LEAF_DOCS, LEAF_BYTES, MOST_PIVOTS, EPS = 1024, 32 << 20, 64, 1e-9
+LEAF_DOCS, LEAF_BYTES, MOST_PIVOTS, EPS = 4096, 32 << 20, 64, 1e-9
 
 
 @lru_cache(maxsize=8)
