@@ -8,7 +8,9 @@ Two whole texts link when ``den * intersection >= num * union``.  Steps:
    division therefore uses virtual pivots.  Shingles are dealt by hash into more parts than two linked sets
    of these sizes can differ in elements; so linked sets agree in the whole of at least one part (a pigeonhole
    bound, no estimate).  Sets that agree in a part meet in its cell; cells hang together by their smallest
-   document; the components of that are the families, and no link leaves a family.
+   document; the components of that are the families, and no link leaves a family.  In a family too large for one
+   task many texts may share no more than a passage; there linked sets must also share one of the rarest shingles
+   that make up more than the threshold distance of each, and families are the components of that.
 2. *Voronoi regions.*  A family too large for one task gets pivots; each document goes to the region of its
    nearest pivot and to every region whose pivot is at most twice the threshold distance farther (the window
    that the triangle inequality demands).  Documents within the threshold of a pivot are linked with it.  A
@@ -32,6 +34,7 @@ from __future__ import annotations
 
 from collections.abc import Iterator
 from functools import lru_cache
+from itertools import combinations
 
 import numpy as np
 import pyarrow as pa
@@ -46,7 +49,7 @@ _U = np.uint64
 _SENT = "bucket int, kind int, a bigint, b bigint, n bigint, data binary"
 _NAMES = ["bucket", "kind", "a", "b", "n", "data"]
 _TYPES = [pa.int32(), pa.int32(), pa.int64(), pa.int64(), pa.int64(), pa.binary()]
-LEAF_DOCS, LEAF_BYTES, MOST_PIVOTS, EPS = 4096, 32 << 20, 64, 1e-9
+LEAF_DOCS, LEAF_BYTES, MOST_PIVOTS, EPS = 2048, 32 << 20, 64, 1e-9
 
 
 @lru_cache(maxsize=8)
@@ -58,17 +61,27 @@ def ring_edges(num: int, den: int) -> np.ndarray:
     return np.array(edges, np.int64)
 
 
-def parts_of(edge: int, num: int, den: int) -> tuple[int, int]:
-    """(most elements in which two linked sets of at most ``edge`` elements differ, number of parts)."""
+@lru_cache(maxsize=4096)
+def parts_of(edge: int, num: int, den: int) -> tuple[int, int, tuple[tuple[int, ...], ...] | None]:
+    """(most elements in which two linked sets of at most ``edge`` elements differ, number of parts, groups).
+
+    With ``differ + t`` parts, linked sets agree in at least t of them, so any t parts may make a cell together.  Small
+    sets have few parts and use t = 3 or 2: else a passage that many short texts share would fill whole parts.
+    """
     differ = 2 * edge * (den - num) // (den + num)
-    return differ, 1 if differ == 0 else differ + 3 + differ // 16
+    if differ == 0:
+        return 0, 1, None
+    t = 3 if differ <= 4 else 2 if differ <= 12 else 1
+    if t == 1:
+        return differ, differ + 3 + differ // 16, None
+    return differ, differ + t, tuple(combinations(range(differ + t), t))
 
 
 def cells(s: np.ndarray, num: int, den: int) -> np.ndarray:
-    """Cell names of a sorted set: one for each part that it has elements in, for its ring and the next.
+    """Cell names of a sorted set, for its ring and the next: the contents of each part, or of each group of parts.
 
-    If linked sets agreed only in parts where both are empty, each would fill at most ``differ`` parts; only
-    sets that do so also get the cells of their empty parts.
+    Linked sets that both fill more than ``differ`` parts agree in one that is filled.  If one of them does, so does a
+    part in which they agree; if neither does, both get the cells of their empty parts, too.
     """
     if not len(s):
         return np.empty(0, np.uint64)
@@ -80,15 +93,17 @@ def cells(s: np.ndarray, num: int, den: int) -> np.ndarray:
         np.cumsum(mix64(s ^ _U(0xA5A5A5A5A5A5A5A5)), out=sums[1:])
         high = s >> _U(32)
         for j in (ring, ring + 1):
-            differ, m = parts_of(int(edges[j]), num, den)
+            differ, m, groups = parts_of(int(edges[j]), num, den)
             borders = np.searchsorted(high, (np.arange(1, m, dtype=np.uint64) << _U(32)) // _U(m) + _U(1) if m > 1 else np.empty(0, np.uint64))
             at = np.concatenate([[0], borders, [len(s)]])
             filled = at[1:] > at[:-1]
-            if filled.sum() <= differ:
-                filled[:] = True
-            part = np.flatnonzero(filled)
-            total = sums[at[1:]][part] - sums[at[:-1]][part]
-            out.append(mix64(total + mix64(part.astype(np.uint64) + _U(j) * _U(0x9E3779B97F4A7C15) + _U(1))))
+            total = sums[at[1:]] - sums[at[:-1]]
+            every = filled.sum() <= differ
+            if groups is not None:
+                rows = np.array(groups)
+                total, filled = total[rows].sum(1, dtype=np.uint64), filled[rows].any(1)
+            part = np.arange(len(total)) if every else np.flatnonzero(filled)
+            out.append(mix64(total[part] + mix64(part.astype(np.uint64) + _U(j) * _U(0x9E3779B97F4A7C15) + _U(1))))
     return np.concatenate(out)
 
 
@@ -315,6 +330,39 @@ def _region_links(members: DataFrame, n: int, num: int, den: int, every_link: bo
     return out
 
 
+def _explode(n: int):
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for lo in range(0, batch.num_rows, 500):
+                part = batch.slice(lo, 500)
+                sets = shingle_sets(part.column(2), n)
+                sizes = np.array([len(s) for s in sets])
+                at = pa.array(np.repeat(np.arange(len(sets)), sizes))
+                yield pa.RecordBatch.from_arrays(
+                    [part.column(0).take(at), part.column(1).take(at), pa.array(np.repeat(sizes, sizes)), pa.array(np.concatenate(sets).view(np.int64))],
+                    ["region", "doc_id", "n", "shingle"],
+                )
+
+    return run
+
+
+def _by_rare_shingles(members: DataFrame, n: int, num: int, den: int) -> DataFrame:
+    """The members of each region, divided into the components of sharing a rare shingle; the others go, as they link
+    with nothing.  Of its ``n`` shingles a set drops at most ``n - num * n / den`` in a linked one, so of that many and
+    one more, the rarest first, it shares at least one; shingles of no other set come first and need not be listed."""
+    every = members.select("region", "doc_id", "text").mapInArrow(_explode(n), "region string, doc_id bigint, n bigint, shingle bigint")
+    every = staged(every, "shingles")
+    often = every.groupBy("region", "shingle").agg(F.count("*").alias("df")).filter("df > 1")
+    own = Window.partitionBy("region", "doc_id", "n")
+    shared = every.join(often, ["region", "shingle"]).withColumn("k", F.row_number().over(own.orderBy("df", "shingle"))).withColumn("s", F.count("*").over(own))
+    first = F.col("n") - F.ceil(F.col("n") * num / den) + 1  # at least 1
+    shared = staged(shared.filter(F.col("k") <= first - (F.col("n") - F.col("s"))).select("region", "doc_id", "shingle"), "rare")
+    lead = shared.groupBy("region", "shingle").agg(F.min("doc_id").alias("b"))
+    groups = components(shared.join(lead, ["region", "shingle"]).select(F.col("doc_id").alias("a"), "b"), "rare-groups")
+    groups = groups.select(F.col("node").alias("doc_id"), F.col("component").cast("string").alias("group"))
+    return members.join(groups, "doc_id").select(F.concat_ws(":", "region", "group").alias("region"), "doc_id", "text")
+
+
 def _join_leaves(members: DataFrame, n: int, num: int, den: int, every_link: bool) -> DataFrame:
     dealt = members.select("region", "doc_id", "text").repartition("region").sortWithinPartitions("region", "doc_id")
     return staged(dealt.mapInArrow(_leaves(n, num, den, every_link), "a bigint, b bigint").distinct(), "links")
@@ -351,6 +399,10 @@ def self_join(docs: DataFrame, n: int = 5, num: int = 80, den: int = 100, every_
     families = components(met.select(F.col("x").alias("a"), F.col("y").alias("b")), "families")
     members = families.select(F.col("node").alias("doc_id"), F.col("component").cast("string").alias("region"))
     members = staged(docs.join(members, "doc_id").select("region", "doc_id", "text"), "members")
+    large = staged(members.groupBy("region").agg(F.count("*").alias("docs")).filter(F.col("docs") > leaf_docs).select("region"), "large")
+    if not large.isEmpty():
+        rest = _by_rare_shingles(members.join(large, "region", "left_semi"), n, num, den)
+        members = staged(members.join(large, "region", "left_anti").unionByName(rest), "members")
     return documents, _region_links(members, n, num, den, every_link, leaf_docs)
 
 
