@@ -335,12 +335,12 @@ def _explode(n: int):
         for batch in batches:
             for lo in range(0, batch.num_rows, 500):
                 part = batch.slice(lo, 500)
-                sets = shingle_sets(part.column(2), n)
+                sets = shingle_sets(part.column(1), n)
                 sizes = np.array([len(s) for s in sets])
                 at = pa.array(np.repeat(np.arange(len(sets)), sizes))
                 yield pa.RecordBatch.from_arrays(
-                    [part.column(0).take(at), part.column(1).take(at), pa.array(np.repeat(sizes, sizes)), pa.array(np.concatenate(sets).view(np.int64))],
-                    ["region", "doc_id", "n", "shingle"],
+                    [part.column(0).take(at), pa.array(np.repeat(sizes, sizes)), pa.array(np.concatenate(sets).view(np.int64))],
+                    ["doc_id", "n", "shingle"],
                 )
 
     return run
@@ -350,15 +350,14 @@ def _by_rare_shingles(members: DataFrame, n: int, num: int, den: int) -> DataFra
     """The members of each region, divided into the components of sharing a rare shingle; the others go, as they link
     with nothing.  Of its ``n`` shingles a set drops at most ``n - num * n / den`` in a linked one, so of that many and
     one more, the rarest first, it shares at least one; shingles of no other set come first and need not be listed."""
-    every = members.select("region", "doc_id", "text").mapInArrow(_explode(n), "region string, doc_id bigint, n bigint, shingle bigint")
-    every = staged(every, "shingles")
-    often = every.groupBy("region", "shingle").agg(F.count("*").alias("df")).filter("df > 1")
-    own = Window.partitionBy("region", "doc_id", "n")
-    shared = every.join(often, ["region", "shingle"]).withColumn("k", F.row_number().over(own.orderBy("df", "shingle"))).withColumn("s", F.count("*").over(own))
+    every = staged(members.select("doc_id", "text").mapInArrow(_explode(n), "doc_id bigint, n bigint, shingle bigint"), "shingles")
+    often = every.groupBy("shingle").agg(F.count("*").alias("df")).filter("df > 1")
+    own = Window.partitionBy("doc_id", "n")
+    shared = every.join(often, "shingle").withColumn("k", F.row_number().over(own.orderBy("df", "shingle"))).withColumn("s", F.count("*").over(own))
     first = F.col("n") - F.ceil(F.col("n") * num / den) + 1  # at least 1
-    shared = staged(shared.filter(F.col("k") <= first - (F.col("n") - F.col("s"))).select("region", "doc_id", "shingle"), "rare")
-    lead = shared.groupBy("region", "shingle").agg(F.min("doc_id").alias("b"))
-    groups = components(shared.join(lead, ["region", "shingle"]).select(F.col("doc_id").alias("a"), "b"), "rare-groups")
+    shared = staged(shared.filter(F.col("k") <= first - (F.col("n") - F.col("s"))).select("doc_id", "shingle"), "rare")
+    lead = shared.groupBy("shingle").agg(F.min("doc_id").alias("b"))
+    groups = components(shared.join(lead, "shingle").select(F.col("doc_id").alias("a"), "b"), "rare-groups")
     groups = groups.select(F.col("node").alias("doc_id"), F.col("component").cast("string").alias("group"))
     return members.join(groups, "doc_id").select(F.concat_ws(":", "region", "group").alias("region"), "doc_id", "text")
 
@@ -398,7 +397,8 @@ def self_join(docs: DataFrame, n: int = 5, num: int = 80, den: int = 100, every_
     met = met.join(stands.select(F.col("doc_id").alias("b"), F.col("set_id").alias("y")), "b")
     families = components(met.select(F.col("x").alias("a"), F.col("y").alias("b")), "families")
     members = families.select(F.col("node").alias("doc_id"), F.col("component").cast("string").alias("region"))
-    members = staged(docs.join(members, "doc_id").select("region", "doc_id", "text"), "members")
+    # Members grow with the documents, so they are not broadcast, however few they are here.
+    members = staged(docs.join(members.hint("merge"), "doc_id").select("region", "doc_id", "text"), "members")
     large = staged(members.groupBy("region").agg(F.count("*").alias("docs")).filter(F.col("docs") > leaf_docs).select("region"), "large")
     if not large.isEmpty():
         rest = _by_rare_shingles(members.join(large, "region", "left_semi"), n, num, den)
