@@ -47,21 +47,22 @@ class PieceEncoder:
         self.feed = b"" if drops_blanks else self._whole(["\n"])[0]
         self.spaced: dict[str, bytes] = {}
         self.before: dict[str, bytes] = {}
+        self.bare: dict[str, bytes] = {}  # words that begin a line
         self.marks: dict[str, bytes] = {}
 
     def _whole(self, texts: list[str]) -> list[bytes]:
         code = self.code
         return [array(code, e.ids).tobytes() for e in self.tokenizer.encode_batch_fast(texts, add_special_tokens=False)]
 
-    def _learn(self, wanted: set[str]) -> None:
-        """Cache the ids of these words, each as it stands after a blank."""
-        code, tokenize, spaced, before = self.code, self.tokenizer.model.tokenize, self.spaced, self.before.get
-        lead = "" if self.drops_blanks else _LETTERS[32]
+    def _learn(self, wanted: set[str], cache: dict[str, bytes], blank: str) -> None:
+        """Add the ids of these words, each as it stands after ``blank``."""
+        code, tokenize, before = self.code, self.tokenizer.model.tokenize, self.before.get if cache is self.spaced else {}.get
+        lead = _LETTERS[32] if blank else ""
         rest = []
         for w in wanted:
             known = before(w)
             if known is not None:
-                spaced[w] = known
+                cache[w] = known
                 continue
             if w.isalpha() and w.isascii():
                 word, mark = w, ""
@@ -79,11 +80,10 @@ class PieceEncoder:
                 if mark not in self.marks:
                     self.marks[mark] = self._whole([mark])[0]
                 body += self.marks[mark]
-            spaced[w] = body
-        blank = "" if self.drops_blanks else " "
+            cache[w] = body
         for i in range(0, len(rest), 4096):
             part = rest[i : i + 4096]
-            spaced.update(zip(part, self._whole([blank + w for w in part]), strict=True))
+            cache.update(zip(part, self._whole([blank + w for w in part]), strict=True))
 
     def encode(self, texts: Sequence[str]) -> list[bytes]:
         out: list[bytes] = [b""] * len(texts)
@@ -100,15 +100,17 @@ class PieceEncoder:
                 out[k] = ids
         if len(self.spaced) > self.keep:
             self.before, self.spaced = {w: b for w, b in self.spaced.items() if len(w) <= 64}, {}
-        self._learn({w for w in wanted if w not in self.spaced})
+        self._learn({w for w in wanted if w not in self.spaced}, self.spaced, "" if self.drops_blanks else " ")
         get = self.spaced.__getitem__
         if self.drops_blanks:
             for k in plain:
                 out[k] = b"".join(map(get, texts[k].split()))
             return out
         lines = {k: [line.split(" ") for line in texts[k].split("\n")] for k in plain}
-        firsts = list({words[0] for x in lines.values() for words in x})
-        bare = dict(zip(firsts, self._whole(firsts), strict=True)) if firsts else {}
+        if len(self.bare) > self.keep // 4:
+            self.bare = {}
+        bare = self.bare
+        self._learn({words[0] for x in lines.values() for words in x} - bare.keys(), bare, "")
         for k, x in lines.items():
             out[k] = self.feed.join([bare[words[0]] + b"".join(map(get, words[1:])) for words in x])
         return out
