@@ -81,4 +81,14 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     )
 }
 
-ORACLES: dict[str, str] = {}
+#: The other operators are beyond SQL or are tested against brute force in tests/llm.
+ORACLES: dict[str, str] = {
+    "op9_url_filter": f"""
+WITH u AS (SELECT page_id, CASE WHEN contains(url, '://') THEN substr(url, instr(url, '://') + 3) ELSE '' END AS rest FROM pages),
+s AS (SELECT page_id, translate(regexp_extract(rest, '^[^/?#]*'), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz') AS host,
+ regexp_extract(rest, '^[^/?#]*([^?#]*)', 1) AS path FROM u),
+r(h, p, v) AS (VALUES {", ".join(f"('{h}', '{p}', '{('block', 'allow')[v]}')" for h, p, v in url_filter.RULES)}),
+f AS (SELECT page_id, host, path, arg_max(h || p, length(h || p)) AS rule, arg_max(v, length(h || p)) AS v
+ FROM s LEFT JOIN r ON (host = h OR ends_with(host, '.' || h)) AND starts_with(path, p) GROUP BY ALL)
+SELECT page_id, host, path, rule, coalesce(v, CASE WHEN regexp_matches(host, '(^|[.])({"|".join(x.replace(".", "[.]") for x in url_filter.HOSTS)})$') THEN 'block' ELSE 'allow' END) AS verdict FROM f""",
+}
