@@ -2,9 +2,10 @@
 
 Byte-level and word-level BPE never merge across the start of a pre-token, so a text may be cut wherever a
 pre-token must start: at a single blank or line feed between two characters that are no white space.  The
-ids of the parts, concatenated, are the ids of the text.  Texts with any other white space are encoded in
-one piece.  A part of Latin letters with closing marks is one or two pre-tokens and goes to the tokenizer's
-model directly; any other part goes through the whole tokenizer.
+ids of the parts, concatenated, are the ids of the text.  A text may also begin with one such blank or line
+feed.  Texts with any other white space are encoded in one piece.  A part of Latin letters
+with closing marks is one or two pre-tokens and goes to the tokenizer's model directly; any other part goes through
+the whole tokenizer.
 """
 
 from __future__ import annotations
@@ -87,14 +88,19 @@ class PieceEncoder:
 
     def encode(self, texts: Sequence[str]) -> list[bytes]:
         out: list[bytes] = [b""] * len(texts)
-        plain, odd, wanted = [], [], set()
+        plain, odd, wanted, after = [], [], set(), {}
         for k, text in enumerate(texts):
             tokens = text.split()
             if " ".join(tokens) != text.replace("\n", " "):
-                odd.append(k)
-            elif tokens:
-                plain.append(k)
-                wanted.update(tokens)
+                if not self.drops_blanks and tokens and " " + " ".join(tokens) == text.replace("\n", " "):
+                    after[k] = text[0]
+                else:
+                    odd.append(k)
+                    continue
+            elif not tokens:
+                continue
+            plain.append(k)
+            wanted.update(tokens)
         for i in range(0, len(odd), 64):
             for k, ids in zip(odd[i : i + 64], self._whole([texts[k] for k in odd[i : i + 64]]), strict=True):
                 out[k] = ids
@@ -106,13 +112,18 @@ class PieceEncoder:
             for k in plain:
                 out[k] = b"".join(map(get, texts[k].split()))
             return out
-        lines = {k: [line.split(" ") for line in texts[k].split("\n")] for k in plain}
+        lines = {k: [line.split(" ") for line in (texts[k][1:] if k in after else texts[k]).split("\n")] for k in plain}
         if len(self.bare) > self.keep // 4:
             self.bare = {}
         bare = self.bare
-        self._learn({words[0] for x in lines.values() for words in x} - bare.keys(), bare, "")
+        self._learn({words[0] for x in lines.values() for words in x if words[0] not in bare}, bare, "")
         for k, x in lines.items():
             out[k] = self.feed.join([bare[words[0]] + b"".join(map(get, words[1:])) for words in x])
+        for k, mark in after.items():
+            if mark == " ":
+                out[k] = get(lines[k][0][0]) + out[k][len(bare[lines[k][0][0]]) :]
+            else:
+                out[k] = self.feed + out[k]
         return out
 
 
