@@ -1,6 +1,6 @@
 """Edit-aware token counts: a segment tree of pre-token runs per document, re-encoded only where an edit falls.
 
-A document is cut into leaves of some pre-tokens each, at places where the tokenizer must start a new pre-token (a
+A document is cut into leaves, runs of pre-tokens of some length, at places where the tokenizer must start a new pre-token (a
 single blank or line feed between two characters that are no white space), so the count of the text is the sum over
 leaves.  The tree holds the characters and tokens of each subtree.  An edit (position, characters removed, text put
 in) descends by characters to the leaves it touches, takes one more leaf on either side as context, cuts that
@@ -26,25 +26,29 @@ from pyspark.sql import functions as F
 
 from .pieces import encoder
 
-LEAF = 64  # pre-tokens in a leaf
+LEAF = 192  # least characters in a leaf that others follow
 _CUT = re.compile(r"(?<=\S)(?=[ \n]\S)")
 
 
 def leaves_of(text: str, size: int = LEAF) -> list[str]:
-    """The text in runs of ``size`` pieces, cut only where a pre-token must start."""
-    if not text:
-        return []
-    cuts = [m.start() for m in _CUT.finditer(text)][size - 1 :: size]
-    return [text[a:b] for a, b in zip([0, *cuts], [*cuts, len(text)], strict=True)]
+    """The text in runs of pre-tokens, each run cut at the first place after ``size`` characters where a pre-token must start."""
+    out, at, search = [], 0, _CUT.search
+    while m := search(text, at + size):
+        out.append(text[at : m.start()])
+        at = m.start()
+    if at < len(text):
+        out.append(text[at:])
+    return out
 
 
 class CountTree:
     """Leaves with their character and token sums; ``edit`` re-encodes only what an edit can change."""
 
-    def __init__(self, text: str, encode, size: int = LEAF):
+    def __init__(self, text: str | list[str], encode, size: int = LEAF, tokens: list[int] | None = None):
+        """``text`` may be given as its leaves, with their ``tokens`` if these are counted already."""
         self.encode, self.size = encode, size  # encode: list of texts -> list of token counts
-        self.leaves = leaves_of(text, size)
-        self.tokens = list(encode(self.leaves))
+        self.leaves = leaves_of(text, size) if isinstance(text, str) else list(text)
+        self.tokens = list(encode(self.leaves)) if tokens is None else list(tokens)
         self.encoded = 0  # leaves re-encoded since the first count
         self._build()
 
@@ -159,9 +163,8 @@ def _count(path: str):
                 cut = [leaves_of(t) for t in texts]
                 ahead = iter(encode([x for leaves in cut for x in leaves]))  # one call for the whole batch
                 out: list[list] = [[] for _ in range(5)]
-                for text, leaves, log in zip(texts, cut, edits.to_pylist(), strict=True):
-                    first = [next(ahead) for _ in leaves]
-                    tree = CountTree(text, lambda part, first=first, leaves=leaves: first if part == leaves else encode(part))
+                for leaves, log in zip(cut, edits.to_pylist(), strict=True):
+                    tree = CountTree(leaves, encode, tokens=[next(ahead) for _ in leaves])
                     row = [tree.total, len(leaves)]
                     for e in log or []:
                         tree.edit(e["pos"], e["removed"], e["put"] or "")
