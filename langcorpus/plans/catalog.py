@@ -10,6 +10,8 @@ from pyspark.sql import functions as F
 from ..functions.text import LANGUAGES, TARGETS, is_training, letters_key, strip_markup
 from ..functions import text as T
 from ..operators import corpus, crawl, curation, identify as I, langset
+from ..sources.folders import shared_folder
+from ..streaming import votes as live
 from . import oracle as O
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
@@ -532,6 +534,13 @@ def board_decide(spark, sf):
     return page_board(spark, sf)
 
 
+@query(f"WITH {BOARD} SELECT page_id, host, net, n, status FROM brd")
+def stream_board(spark, sf):
+    folder = shared_folder(spark, "votes")  # a pattern below, as a stream takes no single file by its plain path
+    live.log_votes(live.event_stream(spark, f"{sf}/events.parque[t]"), pages(spark, sf), folder)
+    return live.live_board(spark, pages(spark, sf), folder)
+
+
 @query(f"WITH {BOARD} SELECT count(*) AS published, count(*) FILTER (status = 'verified') AS verified, count(*) FILTER (status = 'rejected') AS rejected, count(*) FILTER (status <> 'rejected') AS remaining, count(*) FILTER (status <> 'rejected') * 1000000 // count(*) AS remaining_ppm FROM brd")
 def board_counts(spark, sf):
     return curation.board_counts(page_board(spark, sf))
