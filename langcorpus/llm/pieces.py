@@ -10,13 +10,15 @@ the whole tokenizer.
 
 from __future__ import annotations
 
+import gc
 import os
 import re
+import string
 from array import array
 from collections.abc import Sequence
 
 #: Letters, then a run of marks: two pre-tokens, as nothing in the run is a letter, a number or white space.
-_PLAIN = re.compile(r"([A-Za-zÀ-ÖØ-öø-ɏ]+)([!-/:-@\[-`{-~]*)")
+_LATIN, _MARKS = re.compile(r"[A-Za-zÀ-ÖØ-öø-ɏ]+"), string.punctuation
 
 
 def byte_letters() -> list[str]:
@@ -29,6 +31,52 @@ def byte_letters() -> list[str]:
 _LETTERS = byte_letters()
 
 
+class _Words(dict):
+    """Ids of words as they stand after ``blank``, learnt at the first look-up; a word with closing marks reuses its letters' ids."""
+
+    def __init__(self, owner: PieceEncoder, blank: str, keep: int):
+        super().__init__()
+        self.whole, self.tokenize, self.code = owner.whole, owner.tokenize, owner.code
+        self.marks, self.lowers = owner.marks, owner.drops_blanks
+        self.blank, self.keep = blank, keep
+        self.lead = _LETTERS[32] if blank else ""
+        self.before: dict[str, bytes] = {}
+
+    def __missing__(self, word: str) -> bytes:
+        ids = self.before.get(word)
+        if ids is None:
+            letters = word.rstrip(_MARKS)
+            plain = letters.isascii()
+            if not (letters.isalpha() if plain else _LATIN.fullmatch(letters)):
+                ids = self.whole([self.blank + word])[0]
+            elif letters != word:
+                ids = self[letters] + self.marks[word[len(letters) :]]
+            else:
+                if self.lowers:
+                    letters = letters.lower()
+                if not plain:
+                    letters = "".join([_LETTERS[b] for b in letters.encode()])
+                ids = array(self.code, [t.id for t in self.tokenize(self.lead + letters)]).tobytes()
+        self[word] = ids
+        return ids
+
+    def age(self) -> None:
+        """Begin a new generation once this one is full; words of the last one stay at hand."""
+        if len(self) > self.keep:
+            self.before = {w: ids for w, ids in self.items() if len(w) <= 64}
+            self.clear()
+
+
+class _Marks(dict):
+    def __init__(self, owner: PieceEncoder):
+        super().__init__()
+        self.owner = owner
+
+    def __missing__(self, marks: str) -> bytes:
+        ids = self[marks] = self.owner.whole([marks])[0]
+        return ids
+
+
 class PieceEncoder:
     """``encode(texts)`` gives each text's ids as little-endian bytes of ``self.dtype``.
 
@@ -41,89 +89,66 @@ class PieceEncoder:
         from tokenizers import Tokenizer
 
         self.tokenizer = Tokenizer.from_file(path)
+        self.tokenize = self.tokenizer.model.tokenize
         self.drops_blanks = drops_blanks
-        self.keep = keep
         wide = self.tokenizer.get_vocab_size(with_added_tokens=True) > 65_536
         self.code, self.dtype = ("I", "<u4") if wide else ("H", "<u2")
-        self.feed = b"" if drops_blanks else self._whole(["\n"])[0]
-        self.spaced: dict[str, bytes] = {}
-        self.before: dict[str, bytes] = {}
-        self.bare: dict[str, bytes] = {}  # words that begin a line
-        self.marks: dict[str, bytes] = {}
+        self.feed = b"" if drops_blanks else self.whole(["\n"])[0]
+        self.marks = _Marks(self)
+        self.spaced = _Words(self, "" if drops_blanks else " ", keep)
+        self.bare = _Words(self, "", keep // 4)  # words that begin a line
 
-    def _whole(self, texts: list[str]) -> list[bytes]:
+    def whole(self, texts: list[str]) -> list[bytes]:
         code = self.code
         return [array(code, e.ids).tobytes() for e in self.tokenizer.encode_batch_fast(texts, add_special_tokens=False)]
 
-    def _learn(self, wanted: set[str], cache: dict[str, bytes], blank: str) -> None:
-        """Add the ids of these words, each as it stands after ``blank``."""
-        code, tokenize, before = self.code, self.tokenizer.model.tokenize, self.before.get if cache is self.spaced else {}.get
-        lead = _LETTERS[32] if blank else ""
-        rest = []
-        for w in wanted:
-            known = before(w)
-            if known is not None:
-                cache[w] = known
-                continue
-            if w.isalpha() and w.isascii():
-                word, mark = w, ""
-            elif m := _PLAIN.fullmatch(w):
-                word, mark = m.groups()
-            else:
-                rest.append(w)
-                continue
-            if self.drops_blanks:
-                word = word.lower()
-            if not word.isascii():
-                word = "".join([_LETTERS[b] for b in word.encode()])
-            body = array(code, [t.id for t in tokenize(lead + word)]).tobytes()
-            if mark:
-                if mark not in self.marks:
-                    self.marks[mark] = self._whole([mark])[0]
-                body += self.marks[mark]
-            cache[w] = body
-        for i in range(0, len(rest), 4096):
-            part = rest[i : i + 4096]
-            cache.update(zip(part, self._whole([blank + w for w in part]), strict=True))
-
     def encode(self, texts: Sequence[str]) -> list[bytes]:
+        self.spaced.age()
+        self.bare.age()
+        if len(self.marks) > self.bare.keep:
+            self.marks.clear()
+        collecting = gc.isenabled()
+        gc.disable()  # nothing here makes cycles, and a collection walks over all cached words
+        try:
+            return self._encode(texts)
+        finally:
+            if collecting:
+                gc.enable()
+
+    def _encode(self, texts: Sequence[str]) -> list[bytes]:
         out: list[bytes] = [b""] * len(texts)
-        plain, odd, wanted, after = [], [], set(), {}
+        odd = []
+        spaced, bare = self.spaced.__getitem__, self.bare.__getitem__
         for k, text in enumerate(texts):
-            tokens = text.split()
-            if " ".join(tokens) != text.replace("\n", " "):
-                if not self.drops_blanks and tokens and " " + " ".join(tokens) == text.replace("\n", " "):
-                    after[k] = text[0]
-                else:
-                    odd.append(k)
-                    continue
-            elif not tokens:
+            words = text.split()
+            single = " ".join(words)
+            flat = text.replace("\n", " ")
+            if single == flat:
+                before = ""
+            elif words and not self.drops_blanks and len(flat) == len(single) + 1 and flat.endswith(single) and flat[0] == " ":
+                before, text = text[0], text[1:]
+            else:
+                odd.append(k)
+                continue
+            if not words:
                 continue
-            plain.append(k)
-            wanted.update(tokens)
+            if self.drops_blanks:
+                out[k] = b"".join(map(spaced, words))
+                continue
+            parts, at = [], 0
+            for line in text.split("\n"):
+                end = at + line.count(" ") + 1
+                parts.append(bare(words[at]) + b"".join(map(spaced, words[at + 1 : end])))
+                at = end
+            ids = self.feed.join(parts)
+            if before == " ":
+                ids = spaced(words[0]) + ids[len(bare(words[0])) :]
+            elif before:
+                ids = self.feed + ids
+            out[k] = ids
         for i in range(0, len(odd), 64):
-            for k, ids in zip(odd[i : i + 64], self._whole([texts[k] for k in odd[i : i + 64]]), strict=True):
+            for k, ids in zip(odd[i : i + 64], self.whole([texts[k] for k in odd[i : i + 64]]), strict=True):
                 out[k] = ids
-        if len(self.spaced) > self.keep:
-            self.before, self.spaced = {w: b for w, b in self.spaced.items() if len(w) <= 64}, {}
-        self._learn({w for w in wanted if w not in self.spaced}, self.spaced, "" if self.drops_blanks else " ")
-        get = self.spaced.__getitem__
-        if self.drops_blanks:
-            for k in plain:
-                out[k] = b"".join(map(get, texts[k].split()))
-            return out
-        lines = {k: [line.split(" ") for line in (texts[k][1:] if k in after else texts[k]).split("\n")] for k in plain}
-        if len(self.bare) > self.keep // 4:
-            self.bare = {}
-        bare = self.bare
-        self._learn({words[0] for x in lines.values() for words in x if words[0] not in bare}, bare, "")
-        for k, x in lines.items():
-            out[k] = self.feed.join([bare[words[0]] + b"".join(map(get, words[1:])) for words in x])
-        for k, mark in after.items():
-            if mark == " ":
-                out[k] = get(lines[k][0][0]) + out[k][len(bare[lines[k][0][0]]) :]
-            else:
-                out[k] = self.feed + out[k]
         return out
 
 
