@@ -3,8 +3,10 @@
 Documents become token ids plus an end id; only those longer than a sequence are cut, into full pieces and a
 rest.  The histogram of piece lengths (at most ``size`` bins, whatever the input) is all that the planner
 sees.  It enumerates patterns of few pieces that fill a sequence, fits non-negative repeat counts to the
-histogram by least squares, rounds them down, and packs what is left by best fit with decreasing lengths,
-again on counts.  Pieces then find their place by their rank among pieces of the same length.
+histogram by least squares, rounds them down, and fills each pattern with the real lengths of its bins that waste
+least, combination by combination.  What no combination fills to 99.5% is fitted again, and packed by best fit with
+decreasing lengths, again on counts, when a fit places no more than a hundredth of it: mostly pieces so short that a
+pattern of few of them fills no sequence.  Pieces then find their place by their rank among pieces of the same length.
 
 Nulls and empty texts are one piece of one token.  Repeated rows and repeated doc_ids are packed row by row.
 An empty table gives an empty result; other columns are ignored.
@@ -19,7 +21,7 @@ from __future__ import annotations
 import itertools
 import zlib
 from bisect import bisect_left, insort
-from collections import defaultdict
+from collections import Counter, defaultdict
 from collections.abc import Iterator
 
 import numpy as np
@@ -118,50 +120,87 @@ def non_negative_least_squares(a: np.ndarray, b: np.ndarray, steps: int = 300) -
     return x
 
 
+def fullest(pattern: tuple[int, ...], stock: dict[int, list[int]], left: dict[int, int], size: int) -> tuple[int, ...] | None:
+    """Real lengths, one of each bin of the pattern, with the largest sum up to ``size``; None where nothing fits.
+
+    The sums that the later bins can reach are bit sets, so that the search only walks along sums that exist; they do
+    not see how often a length is left, which the search checks.
+    """
+    mask = (1 << (size + 1)) - 1
+    sums = [1]  # of the last 0, 1, 2, ... bins
+    for e in reversed(pattern):
+        reached = 0
+        for x in stock[e]:
+            reached |= sums[-1] << x
+        sums.append(reached & mask)
+    sums.reverse()
+
+    def walk(at: int, goal: int, taken: tuple[int, ...]) -> tuple[int, ...] | None:
+        if at == len(pattern):
+            return taken
+        for x in stock[pattern[at]]:
+            if x <= goal and sums[at + 1] >> (goal - x) & 1 and left[x] > taken.count(x) and (found := walk(at + 1, goal - x, (*taken, x))):
+                return found
+        return None
+
+    goals = sums[0]
+    while goals:
+        goal = goals.bit_length() - 1
+        if found := walk(0, goal, ()):
+            return found
+        goals ^= 1 << goal
+    return None
+
+
+def fit_patterns(left: dict[int, int], size: int, bins: int, most: int, limit: int) -> list[tuple[tuple[int, ...], int]]:
+    """One fit of patterns to ``left`` and what of it real lengths can fill; takes the placed pieces off ``left``."""
+    width = max(1, -(-size // bins))
+    stock: dict[int, list[int]] = defaultdict(list)  # lengths by their bin's middle, as a pattern's lengths vary both ways
+    for length in sorted(left, reverse=True):
+        stock[max(1, min(size, -(-length // width) * width - width // 2))].append(length)
+    middles = sorted(stock, reverse=True)
+    patterns = [p for p in enumerate_patterns(middles, size + width // 2, most, limit) if len(p) > 1]
+    out: list[tuple[tuple[int, ...], int]] = []
+    if not patterns:
+        return out
+    row = {e: i for i, e in enumerate(middles)}
+    a = np.zeros((len(middles), len(patterns)))
+    for j, p in enumerate(patterns):
+        for e in p:
+            a[row[e], j] += 1
+    want = np.array([sum(left[x] for x in stock[e]) for e in middles], float)
+    weight = np.array(middles, float) / size  # longer pieces are the harder to place
+    repeats = np.floor(non_negative_least_squares(a * weight[:, None], want * weight)).astype(np.int64)
+    for j in np.argsort([-sum(p) for p in patterns], kind="stable").tolist():
+        todo = int(repeats[j])
+        while todo > 0:
+            real = fullest(patterns[j], stock, left, size)
+            if real is None or (size - sum(real)) * 200 > size:
+                break  # no lengths left in these bins fill a sequence; the next fit sees what remains
+            taken = Counter(real)
+            n = min(todo, *(left[x] // c for x, c in taken.items()))
+            for e, x in zip(patterns[j], real, strict=True):
+                left[x] -= n
+                if not left[x]:
+                    stock[e].remove(x)
+                    del left[x]
+            out.append((tuple(sorted(real, reverse=True)), n))
+            todo -= n
+    return out
+
+
 def plan(histogram: dict[int, int], size: int = 4096, bins: int = 64, most: int = 4, limit: int = 20_000) -> list[tuple[tuple[int, ...], int]]:
     """(pattern of piece lengths, repeats) that use up the histogram exactly; every pattern's sum is at most ``size``."""
     left = {k: v for k, v in histogram.items() if v}
     out: list[tuple[tuple[int, ...], int]] = []
     if full := left.pop(size, 0):
         out.append(((size,), full))
-    if not left:
-        return out
-    width = max(1, -(-size // bins))
-    binned: dict[int, list[int]] = defaultdict(list)  # lengths by their bin's upper edge
-    for length in sorted(left, reverse=True):
-        binned[min(size, -(-length // width) * width)].append(length)
-    edges = sorted(binned, reverse=True)
-    patterns = [p for p in enumerate_patterns(edges, size, most, limit) if len(p) > 1]
-    if patterns:
-        row = {e: i for i, e in enumerate(edges)}
-        a = np.zeros((len(edges), len(patterns)))
-        for j, p in enumerate(patterns):
-            for e in p:
-                a[row[e], j] += 1
-        want = np.array([sum(left[x] for x in binned[e]) for e in edges], float)
-        weight = np.array(edges, float) / size  # longer pieces are the harder to place
-        repeats = np.floor(non_negative_least_squares(a * weight[:, None], want * weight)).astype(np.int64)
-        for j in np.argsort([-sum(patterns[j]) for j in range(len(patterns))], kind="stable").tolist():
-            todo = int(repeats[j])
-            while todo > 0:
-                real, taken = [], defaultdict(int)
-                room = size
-                for pos, e in enumerate(patterns[j]):  # the longest length of the bin that still fits exactly
-                    rest_least = sum(min((x for x in binned[y] if left.get(x, 0) > 0), default=y) for y in patterns[j][pos + 1 :])
-                    pick = next((x for x in binned[e] if left.get(x, 0) > taken.get(x, 0) and x <= room - rest_least), None)
-                    if pick is None:
-                        break
-                    real.append(pick)
-                    taken[pick] += 1
-                    room -= pick
-                if len(real) < len(patterns[j]) or room * 200 > size:
-                    break  # what such a pattern would waste, best fit places better
-                n = min(todo, *(left[x] // c for x, c in taken.items()))
-                for x, c in taken.items():
-                    left[x] -= n * c
-                out.append((tuple(real), n))
-                todo -= n
-    out += best_fit({k: v for k, v in left.items() if v}, size)
+    while left:  # fitted again to what the fit before left over, while that places a share worth a fit
+        before = sum(left.values())
+        out += fit_patterns(left, size, bins, most, limit)
+        if (before - sum(left.values())) * 100 <= before:
+            break
+    out += best_fit(left, size)
     return out
 
 

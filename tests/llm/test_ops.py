@@ -402,6 +402,21 @@ def test_packing_plan_is_whole_and_near_the_bound():
     assert np.allclose(a @ pattern_packing.non_negative_least_squares(a, np.array([3.0, 2.0])), [3, 2])
 
 
+def test_patterns_place_most_of_what_four_pieces_can_fill(monkeypatch):
+    rng, rest, best_fit = np.random.default_rng(5), [], pattern_packing.best_fit
+    monkeypatch.setattr(pattern_packing, "best_fit", lambda h, size: rest.append(sum(h.values())) or best_fit(h, size))
+    for n in (2_000, 20_000):
+        lengths = np.minimum(4095, np.maximum(1, np.exp(rng.normal(6.9, 0.8, n)).astype(int)))
+        planned = pattern_packing.plan(dict(Counter(lengths.tolist())))
+        assert rest[-1] < 0.35 * n
+        assert sum(r for _, r in planned) <= -(-int(lengths.sum()) // 4096) * 1.01 + 1
+    assert pattern_packing.plan({2048: 7, 1000: 2, 48: 2})  # few pieces: the fit may round to nothing
+    stock = {96: [100, 90], 32: [30]}
+    assert pattern_packing.fullest((96, 96), stock, {100: 1, 90: 1, 30: 1}, 200) == (100, 90)  # one piece of 100, not two
+    assert pattern_packing.fullest((96, 32), stock, {100: 1, 90: 1, 30: 1}, 125) == (90, 30)
+    assert pattern_packing.fullest((96, 32), stock, {100: 1, 90: 1, 30: 1}, 110) is None
+
+
 def test_jpeg_round_trip_and_other_images(spark, docs, odd_docs, texts):
     for frame in (docs, odd_docs):
         given = {r.doc_id: (r.text or "").encode() for r in frame.collect()}
