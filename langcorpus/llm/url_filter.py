@@ -2,7 +2,8 @@
 
 A rule is a host and a path prefix.  It fits its host and all subdomains where the URL's path starts with the
 prefix; of the rules that fit the longest (host and path together, then the longer host) decides.  The list is one
-file: the number of rules, the sorted digests, the offsets of the rule strings, the strings and a verdict byte each.
+file: the numbers of rules, path lengths and host depths, the path lengths and depths that occur, the sorted digests,
+the offsets of the rule strings, the strings and a verdict byte each.
 Workers map the file into memory (file systems that cannot be mapped are read once per worker), probe the digest of
 each candidate string of a URL, and compare the stored string with the candidate, so that equal digests of
 different strings cannot decide.  Where no rule fits, a second such list of whole domains blocks; the rest is allowed.
@@ -40,8 +41,11 @@ def write_list(spark: SparkSession, rules: list[tuple[str, str, int]], uri: str
     unique = {h.lower() + p: v for h, p, v in rules}
     named = sorted((xxhash.xxh64_intdigest(s.encode()), s, v, len(h)) for s, v, h in ((s, v, s.split("/", 1)[0]) for s, v in unique.items()))
     strings = [s.encode() for _, s, _, _ in named]
+    cut = [s.split("/", 1) for s in unique]
+    path_lengths = sorted({1 + len(c[1]) if len(c) > 1 else 0 for c in cut}, reverse=True)
+    depths = sorted({c[0].count(".") + 1 for c in cut})
     parts = [
-        np.array([len(named)], "<u8"),
+        np.array([len(named), len(path_lengths), len(depths), *path_lengths, *depths], "<u8"),
         np.array([k for k, *_ in named], "<u8"),
         np.concatenate([[0], np.cumsum([len(s) for s in strings])]).astype("<u8"),
         np.frombuffer(b"".join(strings), np.uint8),
@@ -63,17 +67,16 @@ class DigestList:
         else:
             with fs.open_input_file(path) as f:
                 data = np.frombuffer(f.read(), np.uint8)
-        n = int(data[:8].view("<u8")[0])
-        self.keys = data[8 : 8 + 8 * n].view("<u8")
-        self.offsets = data[8 + 8 * n : 16 + 16 * n].view("<u8")
-        end = 16 + 16 * n + (int(self.offsets[-1]) if n else 0)
-        self.strings = data[16 + 16 * n : end]
-        self.verdicts = data[end : end + n]
-        rules = [self.string(i).decode() for i in range(n)] if n <= 1_000_000 else None
-        cut = [r.split("/", 1) for r in rules or []]
+        n, n_paths, n_depths = data[:24].view("<u8").tolist()
+        at = 24 + 8 * (n_paths + n_depths)
         #: Path lengths in characters and host depths that occur: all that a URL has to be probed with.
-        self.path_lengths = sorted({1 + len(c[1]) if len(c) > 1 else 0 for c in cut}, reverse=True)
-        self.depths = sorted({c[0].count(".") + 1 for c in cut})
+        self.path_lengths = data[24 : 24 + 8 * n_paths].view("<u8").tolist()
+        self.depths = data[24 + 8 * n_paths : at].view("<u8").tolist()
+        self.keys = data[at : at + 8 * n].view("<u8")
+        self.offsets = data[at + 8 * n : at + 8 + 16 * n].view("<u8")
+        end = at + 8 + 16 * n + int(self.offsets[-1])
+        self.strings = data[at + 8 + 16 * n : end]
+        self.verdicts = data[end : end + n]
 
     def string(self, i: int) -> bytes:
         return self.strings[int(self.offsets[i]) : int(self.offsets[i + 1])].tobytes()

@@ -504,6 +504,18 @@ def test_url_digest_collisions_are_confirmed(spark, monkeypatch):
     assert [listed.string(i) for i in found.tolist()] == [b"bb/", b"aa/"]
 
 
+def test_url_lists_of_over_a_million_rules_decide(spark):
+    many = [(f"h{i}.example.org", "/", url_filter.BLOCK) for i in range(1_000_001)]
+    rules = url_filter.DigestList(url_filter.write_list(spark, [*many, ("h7.example.org", "/ok/", url_filter.ALLOW)]))
+    hosts = url_filter.DigestList(url_filter.write_list(spark, [(h, "", url_filter.BLOCK) for h, _, _ in many]))
+    urls = ["http://www.h1000000.example.org/x", "http://h7.example.org/ok/1", "http://other.example.org/", None]
+    _, _, rule, verdict = url_filter.judge_urls(rules, urls)
+    assert rule == ["h1000000.example.org/", "h7.example.org/ok/", None, None]
+    assert verdict == ["block", "allow", "allow", "allow"]
+    few = url_filter.DigestList(url_filter.write_list(spark, [("net", "/", url_filter.BLOCK)]))
+    assert url_filter.judge_urls(few, urls, hosts)[3] == ["block", "block", "allow", "allow"]
+
+
 def _targets(size, most=3):
     order = sorted([s for s in size if s is not None]) + ([None] if None in size else [])
     weight = {s: i % 3 + 1 for i, s in enumerate(order)}
