@@ -6,6 +6,7 @@ by ``cut`` (a checkpoint in the session's shared folder), which bounds the linea
 
 from __future__ import annotations
 
+import itertools
 import tempfile
 
 from pyspark.sql import Column, DataFrame, Window
@@ -83,7 +84,7 @@ def choose_seeds(pages: DataFrame, per_tld: int = 1) -> DataFrame:
 def breadth_first(edges: DataFrame, seeds: DataFrame, max_depth: int = 20) -> DataFrame:
     """(page_id, depth) of every page within ``max_depth`` links of a seed."""
     seen = cut(seeds.select("page_id").distinct().withColumn("depth", F.lit(0)))
-    edges = edges.select("src_id", "dst_id").distinct()
+    edges = cut(edges.select("src_id", "dst_id").distinct())  # read for every depth
     for depth in range(1, max_depth + 1):
         front = seen.filter(F.col("depth") == depth - 1)
         new = edges.join(front, edges.src_id == front.page_id, "left_semi").select(F.col("dst_id").alias("page_id")).distinct()
@@ -94,23 +95,37 @@ def breadth_first(edges: DataFrame, seeds: DataFrame, max_depth: int = 20) -> Da
     return seen
 
 
-def crawl(edges: DataFrame, seeds: DataFrame, relevant: DataFrame, rounds: int = 5, budget: int = 20, order: str = "precedence", expand: str = "all", tolerance: int | None = None) -> DataFrame:
+def crawl(
+    edges: DataFrame, seeds: DataFrame, relevant: DataFrame, rounds: int | None = None, budget: int = 20, order: str = "precedence", expand: str = "all", tolerance: int | None = None,
+    hosts: DataFrame | None = None, per_host: int | None = None,
+) -> DataFrame:
     """(page_id, round, depth, precedence, misses, relevant): a crawl with ``budget`` pages a round.
 
+    It goes on until nothing waits, or for ``rounds`` rounds.  ``per_host``: at most so many pages of one host a round,
+    by ``hosts(page_id, host)``; pages without a host count as one host.
+
     ``order``: ``precedence`` takes links of relevant pages first, ``breadth`` by depth alone.  ``expand``: ``all`` or
     only the links of ``relevant`` pages.  ``tolerance``: go on while that many pages since the last relevant one were
     irrelevant.  A page found twice keeps its best precedence, least depth and least misses.
     """
-    edges = edges.select("src_id", "dst_id").distinct()
+    edges = cut(edges.select("src_id", "dst_id").distinct())  # read in every round
     waiting = seeds.select("page_id").distinct().select("page_id", F.lit(0).alias("precedence"), F.lit(0).alias("depth"), F.lit(0).alias("misses"))
-    flags, log = relevant.select("page_id").distinct().withColumn("relevant", F.lit(True)), None
-    for number in range(1, rounds + 1):
-        first = [F.col("precedence")] if order == "precedence" else []
-        taken = waiting.orderBy(*first, "depth", F.md5(F.col("page_id").cast("string")), "page_id").limit(budget)
+    flags, log = cut(relevant.select("page_id").distinct().withColumn("relevant", F.lit(True))), None
+    first = [F.col("precedence")] if order == "precedence" else []
+    turn = [*first, F.col("depth"), F.md5(F.col("page_id").cast("string")), F.col("page_id")]
+    sites = None if per_host is None else cut(hosts.select("page_id", "host").dropDuplicates(["page_id"]))
+    for number in itertools.count(1) if rounds is None else range(1, rounds + 1):
+        ready = waiting
+        if sites is not None:
+            place = F.row_number().over(Window.partitionBy("host").orderBy(*turn))
+            ready = waiting.join(sites, "page_id", "left").withColumn("place", place).filter(F.col("place") <= per_host).drop("host", "place")
+        taken = ready.orderBy(*turn).limit(budget)
         taken = taken.join(flags, "page_id", "left").withColumn("relevant", F.coalesce("relevant", F.lit(False)))
         misses = F.when(F.col("relevant"), 0).otherwise(F.col("misses") + 1)
         taken = cut(taken.select("page_id", F.lit(number).alias("round"), "depth", "precedence", misses.alias("misses"), "relevant"))
         log = taken if log is None else cut(log.unionByName(taken))
+        if taken.isEmpty():
+            break
         open_ = taken
         if expand == "relevant":
             open_ = open_.filter("relevant")

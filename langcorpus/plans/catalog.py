@@ -473,15 +473,24 @@ def crawl_breadth(spark, sf):
     return crawl.breadth_first(crawl.derived_graph(p), crawl.choose_seeds(p), max_depth=4)
 
 
-def _crawl_query(name, **options):
+@query()
+def crawl_breadth_whole(spark, sf):
+    p = pages(spark, sf)
+    return crawl.breadth_first(crawl.derived_graph(p), crawl.choose_seeds(p))
+
+
+def _crawl_query(name, host_part=None, **options):
     def f(spark, sf):
         p = pages(spark, sf)
-        return crawl.crawl(crawl.derived_graph(p), crawl.choose_seeds(p), crawl.relevant_pages(p), rounds=4, **options)
+        budget = max(20, -(-p.count() // 20))  # a round takes a twentieth of the pages; rounds go on until none waits
+        limit = {} if host_part is None else {"hosts": p.select("page_id", T.host(F.col("url")).alias("host")), "per_host": -(-budget // host_part)}
+        return crawl.crawl(crawl.derived_graph(p), crawl.choose_seeds(p), crawl.relevant_pages(p), budget=budget, **limit, **options)
 
     QUERIES[name] = f
 
 
 _crawl_query("crawl_focused")
+_crawl_query("crawl_focused_per_host", host_part=4)
 _crawl_query("crawl_unfocused", order="breadth")
 _crawl_query("crawl_relevant_only", expand="relevant")
 _crawl_query("crawl_tolerance", order="breadth", tolerance=1)

@@ -1,5 +1,8 @@
 """Worked examples, every registered query against its SQL, and the shape of plans."""
 
+import hashlib
+from collections import Counter, defaultdict
+
 import pytest
 from pyspark.sql import functions as F
 
@@ -65,6 +68,50 @@ def test_crawl_policies(spark):
     assert {r.page_id for r in crawl.crawl(edges, seeds, hits, 9, 10, order="breadth", tolerance=3).collect()} == set(depth)
 
 
+def _crawled(out, seeds, hits, budget, by_depth=False, strict=False, tolerance=None, site=None, per_host=None):
+    waiting, log, number = {p: (0, 0, 0) for p in seeds}, {}, 0
+    while waiting:
+        number += 1
+        taken, of_host = [], Counter()
+        for page in sorted(waiting, key=lambda p: (0 if by_depth else waiting[p][0], waiting[p][1], hashlib.md5(str(p).encode()).hexdigest(), p)):
+            of_host[site and site[page]] += 1
+            if len(taken) < budget and (per_host is None or of_host[site[page]] <= per_host):
+                taken.append(page)
+        for page in taken:
+            first, depth, misses = waiting.pop(page)
+            log[page] = (number, depth, first, 0 if page in hits else misses + 1, page in hits)
+        for page in taken:
+            _, depth, _, misses, hit = log[page]
+            if (strict and not hit) or (tolerance is not None and misses > tolerance):
+                continue
+            for x in out[page] - log.keys():
+                waiting[x] = tuple(map(min, waiting.get(x, (9, 10**9, 10**9)), (1 - hit, depth + 1, misses)))
+    return log
+
+
+def test_registered_crawls_reach_all_that_brute_force_reaches(spark):
+    sf = "/root/testdata/sf0.01"
+    p = catalog.pages(spark, sf)
+    out = defaultdict(set)
+    for r in crawl.derived_graph(p).collect():
+        out[r.src_id].add(r.dst_id)
+    seeds, hits = ({r.page_id for r in f(p).collect()} for f in (crawl.choose_seeds, crawl.relevant_pages))
+    site = {r.page_id: r.url.split("://")[1].split("/")[0].lower() for r in p.collect()}
+    cases = {
+        "crawl_focused": {}, "crawl_focused_per_host": {"site": site, "per_host": 5}, "crawl_unfocused": {"by_depth": True}, "crawl_relevant_only": {"strict": True},
+        "crawl_tolerance": {"by_depth": True, "tolerance": 1},
+    }
+    for name, options in cases.items():
+        got = {r.page_id: (r.round, r.depth, r.precedence, r.misses, r.relevant) for r in catalog.QUERIES[name](spark, sf).collect()}
+        assert got == _crawled(out, seeds, hits, 20, **options), name
+        if name in ("crawl_focused", "crawl_unfocused"):
+            assert len(got) > 80
+    chain = spark.createDataFrame([(i, i + 1) for i in range(25)], "src_id bigint, dst_id bigint")
+    assert crawl.breadth_first(chain, spark.createDataFrame([(0,)], "page_id bigint")).count() == 21
+    whole = {r.page_id: r.depth for r in catalog.QUERIES["crawl_breadth_whole"](spark, sf).collect()}
+    assert set(whole) == set(_crawled(out, seeds, hits, 20))
+
+
 def test_scans_are_pruned(spark):
     plan = catalog.QUERIES["base_url_code"](spark, SF)._jdf.queryExecution().toString()
     assert "ReadSchema: struct<page_id:bigint,url:string>" in plan
