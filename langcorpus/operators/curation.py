@@ -1,4 +1,4 @@
-"""The curation board: votes, experts, whole sites, decisions, triage; batch, and the same on a stream."""
+"""The curation board: votes, verification by experts, decisions, sites that are discarded; the stream is in ``streaming``."""
 
 from __future__ import annotations
 
