@@ -4,6 +4,9 @@ Counts come from the whole text with built-in functions only.  Words are runs of
 feed, vertical tab, form feed and carriage return.  Null and empty texts have no words and fail.  Ties, repeated
 rows and extra columns change nothing: each row is judged alone.  An empty table gives an empty result.
 
+Length alone rejects no text: there is no upper bound on words.  The stop-word rule can judge English, French, German and
+Spanish only, the languages of :data:`STOP_WORDS`; clean prose in any other language mostly fails it.
+
 At scale: a scan, a projection and no shuffle; nothing is collected or broadcast.
 """
 
@@ -38,7 +41,7 @@ class Rule:
 
 
 RULES = (
-    Rule("words", "n_words", None, 50, 100_000),
+    Rule("words", "n_words", None, 50),
     Rule("repeated words", "n_repeat_words", "n_words", None, 0.5),
     Rule("mean word length", "word_chars", "n_words", 2, 15),
     Rule("symbols to words", "n_symbols", "n_words", None, 0.5),

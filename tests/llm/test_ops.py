@@ -344,6 +344,14 @@ def test_quality_keeps_labelled_good(spark):
     assert sum(not r.kept for r in judged if r.quality == 0) > 0.7 * sum(r.quality == 0 for r in judged)
 
 
+def test_quality_keeps_long_clean_texts(spark):
+    clean = "the w{0}a of w{0}b and w{0}c is in w{0}d to w{0}e\n"  # 11 words a line, no line twice
+    text = "".join(clean.format(i) for i in range(9_100))
+    given = spark.createDataFrame([(1, text), (2, clean.format(0))], "doc_id bigint, text string")
+    got = {r.doc_id: (r.n_words, r.kept) for r in quality_rules.judge(given).collect()}
+    assert got == {1: (100_100, True), 2: (11, False)}
+
+
 def _packed(rows, texts, size=4096):
     whole = Tokenizer.from_file(queries.WORD_BPE)
     pieces = defaultdict(list)
