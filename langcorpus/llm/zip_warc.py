@@ -254,10 +254,16 @@ def _unpack(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 
 
 def read_packages(manifest: DataFrame) -> DataFrame:
-    """page_id, payload_bytes, payload_digest, record_type, refers_to of every record, read by range."""
+    """page_id, payload_bytes, payload_digest, record_type, refers_to of every record, read by range; raises on a lost response."""
     n = manifest.count()  # one row per package
     dealt = manifest.select("package", "records").repartition(max(1, min(n, 10_000)))
     rows = dealt.mapInArrow(_unpack, "page_id bigint, payload_bytes bigint, payload_digest string, record_type string, refers_to bigint")
+    rows = staged(rows, "packages-read")  # the records are read once, for the check and for the result
+    key = ["refers_to", "payload_digest", "payload_bytes"]
+    given = rows.filter("record_type = 'response'").select(F.col("page_id").alias("refers_to"), *key[1:])
+    wanted = rows.filter("record_type = 'revisit'").select(*key).distinct()  # one row however many revisits a response has
+    if lost := wanted.join(given, key, "left_anti").first():
+        raise ValueError(f"revisits refer to page {lost.refers_to} with sha256:{lost.payload_digest}, {lost.payload_bytes} bytes: no such response in the packages")
     return rows
 
 

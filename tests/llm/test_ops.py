@@ -278,6 +278,21 @@ def test_warc_packages(spark, tmp_path, zip64):
     assert zip_warc.read_packages(zip_warc.write_packages(pages.limit(0))).count() == 0
 
 
+def test_warc_revisit_without_its_response_raises(spark, tmp_path):
+    rows = [(1, "a", "x" * 200), (2, "b", "x" * 200), (3, "c", "y" * 200), (3, "c", "z" * 200), (4, "d", "z" * 200)]
+    pages = spark.createDataFrame(rows, "page_id bigint, url string, html string").coalesce(1)
+    manifest = zip_warc.write_packages(pages, f"file://{tmp_path}/p", roll=1)  # a package per record
+    assert zip_warc.read_packages(manifest).count() == 5  # page 3 has two payloads, one of them referred to
+    lost = 0
+    for m in manifest.collect():
+        try:
+            zip_warc.read_packages(manifest.filter(f"package <> '{m.package}'"))
+        except ValueError as e:
+            assert "no such response" in str(e)
+            lost += 1
+    assert lost == 2
+
+
 def test_warc_of_given_pages(spark):
     pages = {r.page_id: r.html for r in spark.read.parquet(f"{SF}/pages.parquet").collect()}
     got = queries.op4_zip_warc(spark, SF).collect()
