@@ -10,6 +10,7 @@ from pyspark.sql import functions as F
 
 from ..functions.text import TARGETS, excerpts, letters_key
 from .identify import Models, identify
+from .order import numbered
 
 GATE_RULES = ("any", "majority", "all", "first")
 
@@ -90,15 +91,55 @@ def guess_abbreviations(rows: DataFrame, least: int = 3) -> DataFrame:
     return found.groupBy("token").agg(F.count("*").alias("n")).filter(F.col("n") >= least)
 
 
+def merge_pieces(pieces: Column, guessed: Column) -> Column:
+    """Pieces joined again where their border ends no sentence: after a guessed token or a single letter, or before a
+    lower-case letter."""
+    token = lambda s: F.regexp_extract(s, "(?:^|[ (])(\\p{L}{1,4})\\.$", 1)
+
+    def step(done: Column, piece: Column) -> Column:
+        last = F.try_element_at(done, F.lit(-1))
+        open_ = F.array_contains(guessed, token(last)) | (F.length(token(last)) == 1) | piece.rlike("^\\p{Ll}")
+        joined = F.concat(F.slice(done, 1, F.greatest(F.size(done) - 1, F.lit(0))), F.array(F.concat(last, F.lit(" "), piece)))
+        return F.when((F.size(done) > 0) & open_, joined).otherwise(F.concat(done, F.array(piece)))
+
+    return F.aggregate(pieces, F.array().cast("array<string>"), step)
+
+
+def sentences_guessed(rows: DataFrame, key: str, least: int = 3, most_tokens: int = 100_000) -> DataFrame:
+    """(key, line_no, sent_no, sentence) with guessed abbreviations; these are one broadcast row whose size is checked."""
+    guessed = guess_abbreviations(rows, least).agg(F.array_sort(F.collect_set("token")).alias("guessed"))
+    size = F.size("guessed")
+    guessed = guessed.select(F.when(size <= most_tokens, F.col("guessed")).otherwise(F.raise_error(F.lit("too many guessed abbreviations")).cast("array<string>")).alias("guessed"))
+    found = rows.crossJoin(F.broadcast(guessed)).select(key, "line_no", F.posexplode(merge_pieces(split_sentences(F.col("line")), F.col("guessed"))).alias("sent_no", "sentence"))
+    return found
+
+
+def spanning_lines(docs: DataFrame, key: str, text: str = "text") -> DataFrame:
+    """(key, line_no, line): all lines of a text as one, for a tokeniser that crosses line ends."""
+    return docs.select(key, F.lit(0).alias("line_no"), F.regexp_replace(F.col(text), "\n+", " ").alias("line"))
+
+
+#: Abbreviations of single languages, for tokenising again by language.
+LANGUAGE_RULES = {"de": ("Nr", "Dr", "z.B", "bzw"), "en": ("Mr", "Mrs", "St", "Dr"), "es": ("Sr", "Sra", "art", "etc"), "fr": ("M", "art", "etc", "p")}
+
+
+def retokenised(rows: DataFrame, key: str, rules: dict[str, tuple[str, ...]] = LANGUAGE_RULES) -> DataFrame:
+    """(key, line_no, sent_no, sentence) of ``rows(key, line_no, line, lang)``, split by the rules of each row's language."""
+    split = split_sentences(F.col("line"))
+    for lang, listed in rules.items():
+        split = F.when(F.col("lang") == lang, split_sentences(F.col("line"), listed)).otherwise(split)
+    return rows.select(key, "line_no", "lang", F.posexplode(split).alias("sent_no", "sentence"))
+
+
 def complete(sentence: Column, min_words: int = 3, min_letter_ppm: int = 600_000) -> Column:
     """Begins with a capital, a digit or a quote before one; ends with a closing mark; words and letters enough."""
-    letters = F.length(F.regexp_replace(sentence, "[^\\p{L}]", ""))
+    letters = F.length(F.regexp_replace(sentence, "[^\\p{L}]", "")).cast("bigint")
     n_words = F.size(F.filter(F.split(sentence, "[ \\t]+"), lambda x: x != ""))
     return (
         sentence.rlike('^["\'«(]?[\\p{Lu}0-9]')
         & sentence.rlike('[.!?]["\'»)]?$')
         & (n_words >= min_words)
-        & (letters * 1_000_000 >= min_letter_ppm * F.length(sentence))
+        & (letters * 1_000_000 >= F.length(sentence).cast("bigint") * min_letter_ppm)
     )
 
 
@@ -107,16 +148,20 @@ def complete_sentences(rows: DataFrame, min_words: int = 3, min_letter_ppm: int
 
 
 def dedup_sentences(rows: DataFrame, order: list[str], within: str | None = None) -> DataFrame:
-    """The first of equal sentences in ``order``, in the whole collection or within a language.
+    """(within, order..., sentence): the first of equal sentences in ``order``, in the whole collection or within a language.
 
-    Sentences are grouped by digest with a pre-aggregated minimum, so a sentence that a third of all rows repeat
-    costs one row per task in the shuffle.
+    One aggregate by digest with a pre-aggregated minimum, so a sentence that a third of all rows repeat costs one row
+    per task in the shuffle; the sentence itself rides along with its place.
     """
-    keys = [F.col(within)] if within else []
     names = [within] if within else []
     digest = F.md5("sentence").alias("digest")
-    first = rows.select(*keys, digest, F.struct(*order).alias("at")).groupBy(*names, "digest").agg(F.min("at").alias("at"))
-    return first.select(*names, "at.*").join(rows, [*names, *order]) if names else first.select("at.*").join(rows, order)
+    first = rows.select(*names, digest, F.struct(*order, "sentence").alias("at")).groupBy(*names, "digest").agg(F.min("at").alias("at"))
+    return first.select(*names, "at.*")
+
+
+def retain_texts(rows: DataFrame, key: str, targets: tuple[str, ...] = TARGETS) -> DataFrame:
+    """Keys of texts with at least one sentence in a target language."""
+    return rows.filter(F.col("lang").isin(*targets)).select(key).distinct()
 
 
 def tag_texts(rows: DataFrame, key: str, targets: tuple[str, ...] = TARGETS) -> DataFrame:
@@ -127,10 +172,10 @@ def tag_texts(rows: DataFrame, key: str, targets: tuple[str, ...] = TARGETS) ->
 
 
 def shuffled(rows: DataFrame, seed: str = "42") -> DataFrame:
-    """(lang, place, sentence): each collection in the order of a seeded digest."""
+    """(lang, place, sentence): each collection in the order of a seeded digest; no task sorts a whole language."""
     token = F.md5(F.concat_ws("|", F.lit(seed), "sentence"))
-    order = Window.partitionBy("lang").orderBy("token", "sentence")
-    return rows.withColumn("token", token).select("lang", F.row_number().over(order).alias("place"), "sentence")
+    placed = numbered(rows.select("lang", "sentence", token.alias("token")), ["token", "sentence"], "place", ["lang"])
+    return placed.select("lang", (F.col("place") + 1).alias("place"), "sentence")
 
 
 def write_collections(rows: DataFrame, path: str, shards: int = 1) -> None:
@@ -147,22 +192,37 @@ def exact_key(text: Column) -> Column:
     return F.md5(text)
 
 
+def _own_if_null(key: str, by: Column) -> Column:
+    """Texts without a key (null texts) are no copies of each other."""
+    return F.coalesce(by, F.concat(F.lit("null|"), F.col(key).cast("string")))
+
+
 def dedup(docs: DataFrame, key: str, by: Column) -> DataFrame:
-    """(key, n): the smallest id of every group of equal keys, with the group's size."""
-    return docs.select(key, by.alias("k")).groupBy("k").agg(F.min(key).alias(key), F.count("*").alias("n")).drop("k")
+    """(key, n): the smallest id of every group of equal keys, with the group's size; null texts stay alone."""
+    return docs.select(key, _own_if_null(key, by).alias("k")).groupBy("k").agg(F.min(key).alias(key), F.count("*").alias("n")).drop("k")
 
 
-def duplicate_groups(docs: DataFrame, key: str, fold_case: bool = False) -> DataFrame:
-    """(keep_id, members): groups of two or more texts that differ in no letter, ids in order.
+def duplicate_groups(docs: DataFrame, key: str, fold_case: bool = False, columns: tuple[str, ...] = ()) -> DataFrame:
+    """(key, keep_id, columns...): every text that shares all its letters with another, and the first id of its group.
 
-    Ids of one group are gathered, texts are not.
+    A row per member, so no group is gathered anywhere; ``columns`` (an address, say) ride along.
     """
-    k = docs.select(key, letters_key(F.col("text"), fold_case).alias("k"))
-    grouped = k.groupBy("k").agg(F.min(key).alias("keep_id"), F.array_sort(F.collect_list(key)).alias("members"))
-    return grouped.filter(F.size("members") > 1).select("keep_id", "members")
+    k = docs.select(key, *columns, _own_if_null(key, letters_key(F.col("text"), fold_case)).alias("k"))
+    lead = k.groupBy("k").agg(F.min(key).alias("keep_id"), F.count("*").alias("n")).filter("n > 1")
+    return k.join(lead, "k").select(key, "keep_id", *columns)
+
+
+def first_working(groups: DataFrame, liveness: DataFrame, key: str = "page_id") -> DataFrame:
+    """(keep_id, key): the first member of each duplicate list whose address still works; lists without one go."""
+    alive = liveness.filter("status = 'alive'").select(key)
+    return groups.join(alive, key, "left_semi").groupBy("keep_id").agg(F.min(key).alias(key))
 
 
-def first_working(groups: DataFrame, liveness: DataFrame) -> DataFrame:
-    """(keep_id, page_id): the first member of each list whose address still works."""
-    rows = groups.select("keep_id", F.explode("members").alias("page_id"))
-    return rows.join(liveness.filter("status = 'alive'").select("page_id"), "page_id", "left_semi").groupBy("keep_id").agg(F.min("page_id").alias("page_id"))
+def duplicate_ratio(docs: DataFrame, key: str) -> DataFrame:
+    """(kind, texts, kept, dropped_ppm) for exact and letters-only duplicates."""
+    out = []
+    for kind, by in (("exact", exact_key(F.col("text"))), ("letters", letters_key(F.col("text")))):
+        kept = dedup(docs, key, by).agg(F.sum("n").alias("texts"), F.count("*").alias("kept"))
+        gone = F.call_function("div", (F.col("texts") - F.col("kept")) * 1_000_000, F.col("texts"))
+        out.append(kept.select(F.lit(kind).alias("kind"), "texts", "kept", gone.alias("dropped_ppm")))
+    return out[0].unionByName(out[1])

@@ -4,9 +4,9 @@ Costs are fixed-point integers (micro-units of -log10), so sums do not depend on
 Every distinct word is scored once: texts are reduced to (word, count), words meet the model once, and the
 languages' costs come back as one row per word with an array slot per language.
 
-At scale: token counts are aggregated before they are shuffled; the two joins are on word and on n-gram; a model that
-fits the session's broadcast threshold is broadcast by the optimizer, a larger one is shuffled.  Texts themselves
-are never shuffled.
+Two engines give the same answers.  A saved model within a checked size is resident in every worker and scoring is
+narrow: nothing is shuffled.  A larger one is joined: distinct words meet it once, by word and by n-gram, and texts
+meet the scored words; texts themselves are never shuffled.
 """
 
 from __future__ import annotations
@@ -16,9 +16,12 @@ from dataclasses import dataclass
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from ..functions.text import LANGUAGES, tokens
+from ..functions.text import LANGUAGES, let, tokens
+from .resident import sum_costs
 
 PENALTY = 7_000_000
+#: Most costs (features times languages) that a worker holds, about 0.5 GB of memory; larger models are joined.
+MOST_RESIDENT = 8_000_000
 UNKNOWN = "und"
 
 
@@ -29,9 +32,23 @@ class Models:
     features: DataFrame
     languages: tuple[str, ...] = LANGUAGES
     penalty: int = PENALTY
+    stored: DataFrame | None = None  # the wide table, where it has been written
+    folder: str | None = None  # where that is
+    rows: int = 0
+    engine: str = "auto"  # "shuffle", "resident", or by the size of the model
+
+    @property
+    def resident(self) -> bool:
+        """Whether every worker holds the model: it is on disk and its size is within the bound."""
+        fits = self.folder is not None and self.rows * len(self.languages) <= MOST_RESIDENT
+        if self.engine == "resident" and not fits:
+            raise ValueError(f"{self.rows} features are too many for every worker, or not saved; prune the models")
+        return fits and self.engine != "shuffle"
 
     def wide(self) -> DataFrame:
         """(order, feature, costs): one array slot per language, the penalty where a language lacks the feature."""
+        if self.stored is not None:
+            return self.stored
         slots = [
             F.coalesce(F.max(F.when(F.col("lang") == x, F.col("cost"))), F.lit(self.penalty)).cast("bigint") for x in self.languages
         ]
@@ -108,11 +125,17 @@ def coverage(languages: DataFrame, models: Models) -> DataFrame:
 
 
 def save_models(models: Models, path: str) -> None:
-    models.features.write.mode("overwrite").partitionBy("order").parquet(path)
+    """The long table and the wide one, each by order, so that words and n-grams are read apart."""
+    models.features.write.mode("overwrite").partitionBy("order").parquet(f"{path}/features")
+    saved = Models(models.features.sparkSession.read.parquet(f"{path}/features"), models.languages, models.penalty)
+    saved.wide().write.mode("overwrite").partitionBy("order").parquet(f"{path}/wide")
 
 
 def load_models(spark, path: str, languages: tuple[str, ...] = LANGUAGES, penalty: int = PENALTY) -> Models:
-    return Models(spark.read.parquet(path).select("order", "feature", "lang", "cnt", "cost"), languages, penalty)
+    features = spark.read.schema("order int, feature string, lang string, cnt bigint, cost bigint").parquet(f"{path}/features")
+    wide = spark.read.schema("order int, feature string, costs array<bigint>").parquet(f"{path}/wide")
+    wide = wide.select("order", "feature", "costs")
+    return Models(features.select("order", "feature", "lang", "cnt", "cost"), languages, penalty, wide, path, wide.count())
 
 
 def _sum_slots(column: str, n: int, weight: Column | None = None) -> list[Column]:
@@ -141,10 +164,29 @@ def score_words(words: DataFrame, models: Models, orders: tuple[int, ...]) -> Da
 
 def text_costs(docs: DataFrame, key: list[str], models: Models, orders: tuple[int, ...] = (1, 2, 3), text: str = "text") -> DataFrame:
     """(key..., units, costs): summed costs of every language; texts without tokens have no row."""
+    if models.resident:
+        return _resident_costs(docs, key, models, orders, text).filter("units > 0")
+    return _joined_costs(docs, key, models, orders, text)
+
+
+def _resident_costs(docs: DataFrame, key: list[str], models: Models, orders: tuple[int, ...], text: str) -> DataFrame:
+    """A row per text, also without tokens; narrow."""
+    given = docs.select(*key, tokens(F.coalesce(F.col(text), F.lit(""))).alias("words"))
+    kinds = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in given.select(*key).schema)
+    score = sum_costs(f"{models.folder}/wide", len(models.languages), models.penalty, tuple(orders))
+    return given.mapInArrow(score, f"{kinds}, units bigint, costs array<bigint>")
+
+
+def _joined_costs(docs: DataFrame, key: list[str], models: Models, orders: tuple[int, ...], text: str) -> DataFrame:
+    """Tokens are cut twice, once for the distinct words and once for the sums: cheaper than to shuffle them by text.
+
+    The sums shuffle one row per text and task where the scored words are broadcast; else tokens are dealt by word
+    once, and adaptive execution splits the words that a third of all tokens are.
+    """
     n = len(models.languages)
-    counted = word_counts(docs, key, text)
-    scored = score_words(counted.select("word").distinct(), models, orders)
-    sums = counted.join(scored, "word").groupBy(*key).agg(F.sum("n").alias("units"), *_sum_slots("costs", n, F.col("n")))
+    found = docs.select(*key, F.explode(tokens(F.col(text))).alias("word"))
+    scored = score_words(found.select("word").distinct(), models, orders)
+    sums = found.join(scored, "word").groupBy(*key).agg(F.count("*").alias("units"), *_sum_slots("costs", n))
     return sums.select(*key, "units", F.array(*[F.col(f"s{j}") for j in range(n)]).alias("costs"))
 
 
@@ -181,18 +223,21 @@ def identify(docs: DataFrame, key: list[str], models: Models, orders: tuple[int,
     """The word-first back-off identifier.  Texts without letters, and those beyond the limits, are ``und``."""
     keep = [*key, allowed] if allowed else key
     given = docs.select(*keep, F.col(text).alias("text"))
-    found = text_costs(given, key, models, orders)
-    if allowed:
-        found = found.join(given.select(*keep).distinct(), key)
-    out = answers(found, key, models, allowed, bonus)
-    lang = F.coalesce(F.col("lang"), F.lit(UNKNOWN))
+    if models.resident:  # the restriction rides along and no text is lost, so nothing has to be joined back
+        found = _resident_costs(given, keep, models, orders, "text")
+        out = answers(found.withColumn("units", F.nullif("units", F.lit(0))), key, models, allowed, bonus)
+    else:
+        found = _joined_costs(given, key, models, orders, "text")
+        if allowed:
+            found = found.join(given.select(*keep).distinct(), key)
+        out = given.select(*key).join(answers(found, key, models, allowed, bonus), key, "left")
+    lang = F.when(F.col("units").isNull(), UNKNOWN).otherwise(F.coalesce("lang", F.lit(UNKNOWN)))
     if reject_cost is not None:
         lang = F.when(F.col("cost") > reject_cost, UNKNOWN).otherwise(lang)
     if min_margin is not None:
         lang = F.when(F.col("margin") < min_margin, UNKNOWN).otherwise(lang)
-    return given.select(*key).join(out.withColumn("lang", lang), key, "left").select(
-        *key, F.coalesce("lang", F.lit(UNKNOWN)).alias("lang"), "cost", "runner_up", "margin", F.coalesce("units", F.lit(0)).alias("units")
-    )
+    second = F.when(F.col("units").isNotNull(), F.col("runner_up")).alias("runner_up")
+    return out.select(*key, lang.alias("lang"), "cost", second, "margin", F.coalesce("units", F.lit(0)).alias("units"))
 
 
 def by_features(docs: DataFrame, key: list[str], features: Column, costs: DataFrame, models: Models) -> DataFrame:
@@ -218,11 +263,13 @@ def smoothed_costs(counts: DataFrame, languages: tuple[str, ...], alpha: int = 1
 
 def char_grams(text: Column, n: int) -> Column:
     """Character n-grams of the lower-cased letters, blanks and all else removed: for scripts without blanks."""
-    t = F.lower(F.regexp_replace(text, "[^\\p{L}]", ""))
-    count = F.length(t) - n
-    return F.when(count >= 0, F.transform(F.sequence(F.lit(0), F.greatest(count, F.lit(0))), lambda i: F.substr(t, i + 1, F.lit(n)))).otherwise(
-        F.array().cast("array<string>")
-    )
+
+    def cut(t: Column) -> Column:
+        count = F.length(t) - n
+        made = F.transform(F.sequence(F.lit(0), F.greatest(count, F.lit(0))), lambda i: F.substr(t, i + 1, F.lit(n)))
+        return F.when(count >= 0, made).otherwise(F.array().cast("array<string>"))
+
+    return let(F.lower(F.regexp_replace(text, "[^\\p{L}]", "")), cut)
 
 
 def choose_method(docs: DataFrame, key: list[str], text: str = "text", least_blanks_ppm: int = 50_000) -> DataFrame:
@@ -250,3 +297,4 @@ def by_rank_profile(docs: DataFrame, key: list[str], profiles: DataFrame, langua
     far = [F.sum(F.coalesce(F.abs(F.col(f"r{j}") - F.col("own")), F.lit(top))).cast("bigint").alias(f"d{j}") for j in range(len(languages))]
     best = F.array_min(F.array(*[F.struct(F.col(f"d{j}").alias("distance"), F.lit(x).alias("lang")) for j, x in enumerate(languages)]))
     return met.groupBy(*key).agg(*far).select(*key, best["lang"].alias("lang"), best["distance"].alias("distance"))
+

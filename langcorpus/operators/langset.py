@@ -9,7 +9,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from ..functions.text import TARGETS, char_windows
+from ..functions.text import LANGUAGES, TARGETS, char_windows
 from .identify import UNKNOWN, Models, identify
 
 COUNTINGS = ("consecutive", "cumulative", "same_run")
@@ -20,10 +20,10 @@ def windows(docs: DataFrame, key: list[str], text: str = "text", size: int = 100
     return docs.select(*key, F.explode(char_windows(F.col(text), size, step, tail)).alias("w")).select(*key, "w.i", "w.start", "w.window")
 
 
-def label_windows(docs: DataFrame, key: list[str], models: Models, size: int = 100, step: int = 50, orders: tuple[int, ...] = (1, 2, 3), text: str = "text", allowed: str | None = None) -> DataFrame:
-    """(key..., i, lang) of every window."""
+def label_windows(docs: DataFrame, key: list[str], models: Models, size: int = 100, step: int = 50, orders: tuple[int, ...] = (1, 2, 3), text: str = "text", allowed: str | None = None, tail: str = "drop") -> DataFrame:
+    """(key..., i, lang) of every window; ``allowed`` names an array column that restricts the answers."""
     keep = [*key, allowed] if allowed else key
-    cut = windows(docs, keep, text, size, step)
+    cut = windows(docs, keep, text, size, step, tail)
     return identify(cut, [*key, "i"], models, orders, "window", allowed=allowed).select(*key, "i", "lang")
 
 
@@ -88,6 +88,39 @@ def shares(sets: DataFrame, key: list[str], column: str = "held") -> DataFrame:
     )
 
 
+def shares_by_chars(labels: DataFrame, key: list[str], size: int = 100, step: int = 50, threshold: int = 2, counting: str = "consecutive") -> DataFrame:
+    """(key..., lang, n, ppm): characters that each held language's windows newly cover; the first covers ``size``."""
+    pairs = F.array_sort(F.collect_list(F.struct("i", "lang")))
+    known = labels.filter(F.col("lang") != UNKNOWN).groupBy(*key).agg(pairs.alias("p"))
+    held = known.select(*key, "p", held_languages(F.transform("p", lambda x: x["lang"]), threshold, counting).alias("held"))
+    chars = F.when(F.col("z.i") == 0, size).otherwise(step).cast("bigint")
+    zipped = F.explode(F.arrays_zip(F.transform("p", lambda x: x["i"]).alias("i"), F.col("held")))
+    each = held.select(*key, zipped.alias("z")).groupBy(*key, F.col("z.held").alias("lang")).agg(F.sum(chars).alias("n"))
+    total = F.sum("n").over(Window.partitionBy(*key))
+    return each.select(*key, "lang", "n", F.call_function("div", F.col("n") * 1_000_000, total).alias("ppm"))
+
+
+def repertoire(langs: Column, targets: tuple[str, ...] = TARGETS, languages: tuple[str, ...] = LANGUAGES, others: bool = True) -> Column:
+    """Languages that parts of a text with the set ``langs`` may be given: its targets and, with ``others``, all that
+    are no targets.  A target that the whole text does not show is never indicated below it."""
+    found = F.filter(langs, lambda x: x.isin(*targets))
+    rest = F.array(*[F.lit(x) for x in languages if x not in targets])
+    return F.concat(found, rest) if others else found
+
+
+def most_held(held: Column) -> Column:
+    """The language held most often, ties by code."""
+    return F.array_min(F.transform(F.array_distinct(held), lambda x: F.struct((-F.size(F.filter(held, lambda y: y == x))).alias("n"), x.alias("lang"))))["lang"]
+
+
+def unit_sets(units: DataFrame, key: list[str], models: Models, text: str, allowed: str | None = None, threshold: int = 2, counting: str = "consecutive", orders: tuple[int, ...] = (1, 2, 3)) -> DataFrame:
+    """(key..., held, langs, lang) of lines or sentences: their set and its most prominent language; units without a
+    known window have none."""
+    labels = label_windows(units, key, models, orders=orders, text=text, allowed=allowed)
+    sets = language_set(label_arrays(labels, key), key, threshold, counting).filter("n_windows > 0")
+    return sets.select(*key, "held", "langs", most_held(F.col("held")).alias("lang"))
+
+
 def accept_share(share: DataFrame, key: list[str], targets: tuple[str, ...] = TARGETS, min_ppm: int = 20_000) -> DataFrame:
     """Keys with a target language at or above the share."""
     return share.filter(F.col("lang").isin(*targets) & (F.col("ppm") >= min_ppm)).select(*key).distinct()

@@ -38,20 +38,40 @@ def pages(spark: SparkSession, sf: str) -> DataFrame:
     return spark.read.parquet(f"{sf}/pages.parquet")
 
 
+def spread(df: DataFrame) -> DataFrame:
+    """A scan of fewer parts than the session has cores, dealt to all of them before its texts are expanded."""
+    cores = df.sparkSession.sparkContext.defaultParallelism
+    return df.repartition(cores) if df.rdd.getNumPartitions() < cores else df
+
+
 def page_texts(spark: SparkSession, sf: str) -> DataFrame:
-    return pages(spark, sf).select("page_id", strip_markup(F.col("html")).alias("text"))
+    return spread(pages(spark, sf)).select("page_id", strip_markup(F.col("html")).alias("text"))
 
 
 def training(spark: SparkSession, sf: str) -> DataFrame:
-    return documents(spark, sf).filter(is_training(F.col("text"))).select("lang", "text")
+    return spread(documents(spark, sf)).filter(is_training(F.col("text"))).select("lang", "text")
 
 
 def testing(spark: SparkSession, sf: str) -> DataFrame:
-    return documents(spark, sf).filter(~is_training(F.col("text"))).select("doc_id", "lang", "text")
+    """The other half; null texts are in neither, as they have nothing to train or test."""
+    return spread(documents(spark, sf)).filter(~is_training(F.col("text"))).select("doc_id", "lang", "text")
+
+
+_stored: dict[tuple, str] = {}
+
+
+def model_folder(spark: SparkSession, sf: str, orders=(1, 2, 3), with_words: bool = True) -> str:
+    """Where this application keeps the models trained on a folder's tables; trained at the first call."""
+    key = (spark.sparkContext.applicationId, sf, orders, with_words)
+    if key not in _stored:
+        path = shared_folder(spark, "models")
+        I.save_models(I.train_models(training(spark, sf), orders, with_words=with_words), path)
+        _stored[key] = path
+    return _stored[key]
 
 
 def models(spark: SparkSession, sf: str, orders=(1, 2, 3), with_words: bool = True) -> I.Models:
-    return I.train_models(training(spark, sf), orders, with_words=with_words)
+    return I.load_models(spark, model_folder(spark, sf, orders, with_words))
 
 
 def with_(*ctes: str, select: str) -> str:
@@ -134,17 +154,20 @@ def script_method_choice(spark, sf):
     return I.choose_method(documents(spark, sf), KEY)
 
 
-def _bayes(feature: str) -> str:
+def _bayes(feature: str, prepared: str = "text") -> str:
+    """``feature`` makes an array of the column ``t``, which holds ``prepared``."""
     n = len(LANGUAGES)
-    cost = ", ".join(f"CAST(round(-log10(CAST(coalesce(sum(cnt) FILTER (lang = '{x}'), 0) + 1 AS DOUBLE) / (SELECT sum(cnt) + (SELECT count(DISTINCT feature) FROM fc) FROM fc WHERE lang = '{x}')) * 1000000) AS BIGINT)" for x in LANGUAGES)
+    cost = ", ".join(f"CAST(round(-log10(CAST(coalesce(sum(cnt) FILTER (lang = '{x}'), 0) + 1 AS DOUBLE) / any_value(t{j})) * 1000000) AS BIGINT)" for j, x in enumerate(LANGUAGES))
     total = ", ".join(f"sum(coalesce(costs[{j}], 7000000)) AS c{j}" for j in range(1, n + 1))
     named = ", ".join(f"{{'t': c{j}, 'l': '{x}'}}" for j, x in enumerate(LANGUAGES, 1))
+    sums = ", ".join(f"(SELECT sum(cnt) FROM fc WHERE lang = '{x}') + (SELECT count(DISTINCT feature) FROM fc) AS t{j}" for j, x in enumerate(LANGUAGES))
     return with_(
-        f"tr AS (SELECT lang, {feature} AS f FROM documents WHERE {O.TRAIN})",
-        "fc AS (SELECT lang, feature, count(*) AS cnt FROM (SELECT lang, unnest(f) AS feature FROM tr) GROUP BY ALL)",
-        f"fw AS (SELECT feature, [{cost}] AS costs FROM fc GROUP BY feature)",
-        f"te AS (SELECT doc_id, unnest({feature}) AS feature FROM documents WHERE NOT ({O.TRAIN}))",
-        f"su AS (SELECT doc_id, {total} FROM te LEFT JOIN fw USING (feature) GROUP BY doc_id)",
+        f"tr AS MATERIALIZED (SELECT lang, {prepared} AS t FROM documents WHERE {O.TRAIN})",
+        f"fc AS MATERIALIZED (SELECT lang, feature, count(*) AS cnt FROM (SELECT lang, unnest({feature}) AS feature FROM tr) GROUP BY ALL)",
+        f"ts AS (SELECT {sums})",
+        f"fw AS MATERIALIZED (SELECT feature, [{cost}] AS costs FROM fc, ts GROUP BY feature)",
+        f"te AS MATERIALIZED (SELECT doc_id, {prepared} AS t FROM documents WHERE NOT ({O.TRAIN}))",
+        f"su AS (SELECT doc_id, {total} FROM (SELECT doc_id, unnest({feature}) AS feature FROM te) LEFT JOIN fw USING (feature) GROUP BY doc_id)",
         select=f"SELECT doc_id, list_sort([{named}])[1].l AS lang FROM su",
     )
 
@@ -153,16 +176,17 @@ def _counted(rows: DataFrame, feature) -> DataFrame:
     return rows.select("lang", F.explode(feature).alias("feature")).groupBy("lang", "feature").agg(F.count("*").alias("cnt"))
 
 
+BIGRAMS = "list_transform(range(1, length(t)), lambda i: substr(t, CAST(i AS INT), 2))"
 
 
-@query()  # its SQL is too slow on whole tables; it equalled the query at sf0.001
+@query(_bayes(BIGRAMS, f"lower({O.LETTERS})"))
 def identify_bayes_chars(spark, sf):
     made = I.char_grams(F.col("text"), 2)
     costs = I.smoothed_costs(_counted(training(spark, sf), made), LANGUAGES)
     return I.by_features(testing(spark, sf), KEY, made, costs, models(spark, sf)).select("doc_id", "lang")
 
 
-@query(_bayes(O.tok()))
+@query(_bayes(O.tok("t")))
 def base_bayes_words(spark, sf):
     made = T.tokens(F.col("text"))
     costs = I.smoothed_costs(_counted(training(spark, sf), made), LANGUAGES)
@@ -331,28 +355,49 @@ def majority_language(spark, sf):
 
 # --- lines, sentences, duplicates ----------------------------------------------------------------------------------
 
-LINE = "ln AS (SELECT doc_id, CAST(i - 1 AS INT) AS line_no, l[i] AS line FROM (SELECT doc_id, string_split(text, chr(10)) AS l FROM documents) d, LATERAL (SELECT unnest(range(1, len(l) + 1)) AS i))"
-CAND = f"{LINE}, cand AS (SELECT * FROM ln WHERE regexp_matches(line, '[.!?]') AND regexp_matches(line, '\\p{{L}}{{2}}'))"
+LINE = O.line_rows()
+CAND = f"{LINE}, cand AS (SELECT * FROM ln WHERE {O.CANDIDATE})"
 
 
 def sentence_sql(listed=None):
-    return f"{CAND}, sent AS (SELECT doc_id, line_no, CAST(i - 1 AS INT) AS sent_no, s[i] AS sentence FROM (SELECT doc_id, line_no, {O.split_sentences(listed=listed)} AS s FROM cand) d, LATERAL (SELECT unnest(range(1, len(s) + 1)) AS i))"
+    return f"{CAND}, {O.sentence_rows('cand', 'doc_id', listed=listed)}"
+
 
+DONE = f"{sentence_sql()}, done AS MATERIALIZED (SELECT * FROM sent WHERE {O.complete()})"
+SENT_KEY = ["doc_id", "line_no", "sent_no"]
+DOC_SETS = (O.model(), O.unit_sets("dset", "documents", "doc_id"))
 
-DONE = f"{sentence_sql()}, done AS (SELECT * FROM sent WHERE {O.complete()})"
-LABELLED = f"{DONE}, lab AS (SELECT done.*, lang FROM done JOIN documents USING (doc_id))"
+
+def labelled_sql(others: bool = True):
+    """CTEs up to ``lab(doc_id, line_no, sent_no, sentence, lang)``, ``lang`` by the set identifier under the text's set."""
+    allowed = O.repertoire("langs", others)
+    return (*DOC_SETS, DONE, f"ssrc AS (SELECT doc_id, line_no, sent_no, sentence AS text, {allowed} AS may FROM done JOIN dset_set USING (doc_id))", O.unit_sets("us", "ssrc", "doc_id, line_no, sent_no", "may"), "lab AS MATERIALIZED (SELECT done.*, us_top.lang FROM done JOIN us_top USING (doc_id, line_no, sent_no))")
+
+
+LABELLED = ", ".join(x.strip() for x in labelled_sql())
 
 
 def doc_lines(spark, sf):
-    return corpus.candidate_lines(corpus.lines(documents(spark, sf), "doc_id"))
+    return corpus.candidate_lines(corpus.lines(spread(documents(spark, sf)), "doc_id"))
 
 
 def doc_sentences(spark, sf):
     return corpus.complete_sentences(corpus.sentences(doc_lines(spark, sf), "doc_id"))
 
 
-def labelled_sentences(spark, sf):
-    return doc_sentences(spark, sf).join(documents(spark, sf).select("doc_id", "lang"), "doc_id")
+def doc_sets(spark, sf):
+    """(doc_id, held, langs, lang): the language set of every document."""
+    return langset.unit_sets(spread(documents(spark, sf)).select("doc_id", "text"), KEY, models(spark, sf), "text")
+
+
+def labelled_sentences(spark, sf, others=True):
+    """(doc_id, line_no, sent_no, sentence, lang) of complete sentences, ``lang`` by the set identifier restricted to the
+    set of the whole text."""
+    may = langset.repertoire(F.col("langs"), others=others).alias("may")
+    rows = doc_sentences(spark, sf)
+    given = rows.join(doc_sets(spark, sf).select("doc_id", may), "doc_id")
+    found = langset.unit_sets(given, SENT_KEY, models(spark, sf), "sentence", "may")
+    return rows.join(found.select(*SENT_KEY, "lang"), SENT_KEY)
 
 
 @query(f"WITH {LINE} SELECT doc_id, line_no, line FROM ln")
@@ -375,50 +420,96 @@ def sentences_abbrev_list(spark, sf):
     return corpus.sentences(doc_lines(spark, sf), "doc_id", corpus.ABBREVIATIONS)
 
 
+GUESSED = "gs AS (SELECT list_sort(coalesce(list(token), [])) AS guessed FROM (SELECT token FROM (SELECT unnest(regexp_extract_all(line, '(?:^| )(\\p{L}{1,4})\\. \\p{Ll}', 1)) AS token FROM cand) GROUP BY token HAVING count(*) >= 3))"
+
+
+@query(f"WITH {CAND}, {GUESSED}, cg AS (SELECT cand.*, guessed FROM cand, gs), {O.sentence_rows('cg', 'doc_id', pieces=O.merged(O.split_sentences(), 'guessed'))} SELECT doc_id, line_no, sent_no, sentence FROM sent")
+def sentences_abbrev_guess(spark, sf):
+    return corpus.sentences_guessed(doc_lines(spark, sf), "doc_id")
+
+
+@query(f"WITH sp AS (SELECT doc_id, 0 AS line_no, regexp_replace(text, '\n+', ' ', 'g') AS line FROM documents), {O.sentence_rows('sp', 'doc_id')} SELECT doc_id, line_no, sent_no, sentence FROM sent")
+def sentences_spanning(spark, sf):
+    return corpus.sentences(corpus.spanning_lines(documents(spark, sf), "doc_id"), "doc_id")
+
+
+def _ruled(key: str, src: str, name: str, extra: str = ", lang") -> str:
+    cases = " ".join(f"WHEN lang = '{x}' THEN {O.split_sentences(listed='|'.join(a.replace('.', chr(92) + '.') for a in listed))}" for x, listed in corpus.LANGUAGE_RULES.items())
+    return O.sentence_rows(src, key, name, extra, pieces=f"CASE {cases} ELSE {O.split_sentences()} END")
+
+
+@query(with_(*DOC_SETS, f"{CAND}", "cl AS (SELECT cand.*, lang FROM cand JOIN dset_top USING (doc_id))", _ruled("doc_id", "cl", "rs"), select="SELECT doc_id, line_no, sent_no, lang, sentence FROM rs"))
+def sentences_by_rules(spark, sf):
+    rows = doc_lines(spark, sf).join(doc_sets(spark, sf).select("doc_id", "lang"), "doc_id")
+    return corpus.retokenised(rows, "doc_id")
+
+
 @query(f"WITH {DONE} SELECT doc_id, line_no, sent_no, sentence FROM done")
 def complete_sentences(spark, sf):
     return doc_sentences(spark, sf)
 
 
-@query(with_(O.model(), f"{DONE}, src AS (SELECT doc_id, line_no, sent_no, sentence AS text FROM done)", O.identified("doc_id, line_no, sent_no"), select="SELECT doc_id, line_no, sent_no, lang FROM ident"))
+@query(f"WITH {LABELLED} SELECT doc_id, line_no, sent_no, lang FROM lab")
 def sentence_language(spark, sf):
-    key = ["doc_id", "line_no", "sent_no"]
-    return I.identify(doc_sentences(spark, sf), key, models(spark, sf), text="sentence").select(*key, "lang")
+    return labelled_sentences(spark, sf).select(*SENT_KEY, "lang")
+
+
+@query(with_(*labelled_sql(False), select="SELECT doc_id, line_no, sent_no, lang FROM lab"))
+def sentence_language_strict(spark, sf):
+    return labelled_sentences(spark, sf, others=False).select(*SENT_KEY, "lang")
 
 
 @query(f"WITH {DONE} SELECT doc_id, line_no, sent_no, sentence FROM (SELECT *, row_number() OVER (PARTITION BY sentence ORDER BY doc_id, line_no, sent_no) AS k FROM done) WHERE k = 1")
 def dedup_sentences(spark, sf):
-    return corpus.dedup_sentences(doc_sentences(spark, sf), ["doc_id", "line_no", "sent_no"]).select("doc_id", "line_no", "sent_no", "sentence")
+    return corpus.dedup_sentences(doc_sentences(spark, sf), SENT_KEY)
 
 
-@query(f"WITH {LABELLED} SELECT lang, count(DISTINCT sentence) AS n FROM lab GROUP BY lang")
+def unique_by_lang(spark, sf):
+    return corpus.dedup_sentences(labelled_sentences(spark, sf), SENT_KEY, "lang")
+
+
+@query(f"WITH {LABELLED} SELECT lang, min(doc_id) AS first_doc, sentence FROM lab GROUP BY lang, sentence")
 def dedup_sentences_by_lang(spark, sf):
-    kept = corpus.dedup_sentences(labelled_sentences(spark, sf), ["doc_id", "line_no", "sent_no"], "lang")
-    return kept.groupBy("lang").agg(F.count("*").alias("n"))
+    return unique_by_lang(spark, sf).select("lang", F.col("doc_id").alias("first_doc"), "sentence")
+
 
+@query(f"WITH {LABELLED} SELECT DISTINCT doc_id FROM lab WHERE {O.TARGET}")
+def retain_texts(spark, sf):
+    return corpus.retain_texts(labelled_sentences(spark, sf), "doc_id")
 
-@query(f"WITH {LABELLED} SELECT doc_id, lang, count(*) AS n FROM lab WHERE {O.TARGET} GROUP BY ALL")
+
+@query(f"WITH {LABELLED} SELECT doc_id, lang, n FROM (SELECT *, row_number() OVER (PARTITION BY doc_id ORDER BY n DESC, lang) AS k FROM (SELECT doc_id, lang, count(*) AS n FROM lab WHERE {O.TARGET} GROUP BY ALL)) WHERE k = 1")
 def tag_texts(spark, sf):
     return corpus.tag_texts(labelled_sentences(spark, sf), "doc_id")
 
 
-@query(f"WITH {LABELLED}, one AS (SELECT DISTINCT lang, sentence FROM lab) SELECT lang, CAST(row_number() OVER (PARTITION BY lang ORDER BY md5('42|' || sentence), sentence) AS INT) AS place, sentence FROM one")
+@query(f"WITH {LABELLED}, one AS (SELECT DISTINCT lang, sentence FROM lab) SELECT lang, row_number() OVER (PARTITION BY lang ORDER BY md5('42|' || sentence), sentence) AS place, sentence FROM one")
 def shuffled_sentences(spark, sf):
-    kept = corpus.dedup_sentences(labelled_sentences(spark, sf), ["doc_id", "line_no", "sent_no"], "lang")
-    return corpus.shuffled(kept.select("lang", "sentence"))
+    return corpus.shuffled(unique_by_lang(spark, sf).select("lang", "sentence"))
+
 
+COLLECTED = "SELECT lang, count(*) AS sentences, count(DISTINCT sentence) AS uniques, count(DISTINCT doc_id) AS texts FROM lab GROUP BY lang"
 
-@query(f"WITH {LABELLED} SELECT lang, count(*) AS sentences, count(DISTINCT sentence) AS uniques, count(DISTINCT doc_id) AS texts FROM lab GROUP BY lang")
+
+@query(f"WITH {LABELLED} {COLLECTED}")
 def collection_counts(spark, sf):
     return labelled_sentences(spark, sf).groupBy("lang").agg(F.count("*").alias("sentences"), F.count_distinct("sentence").alias("uniques"), F.count_distinct("doc_id").alias("texts"))
 
 
+@query(f"WITH {LABELLED} SELECT lang, count(DISTINCT sentence) AS n, CAST(sum(length(sentence)) AS BIGINT) AS chars FROM (SELECT DISTINCT lang, sentence FROM lab) GROUP BY lang")
+def collections_written(spark, sf):
+    path = shared_folder(spark, "collections")
+    corpus.write_collections(unique_by_lang(spark, sf).select("lang", "sentence"), path, shards=4)
+    back = spark.read.schema("sentence string, lang string").parquet(path)
+    return back.groupBy("lang").agg(F.count("*").alias("n"), F.sum(F.length("sentence")).alias("chars"))
+
+
 @query(f"WITH {DONE} SELECT sentence, count(*) AS n FROM done GROUP BY sentence ORDER BY n DESC, sentence LIMIT 20")
 def repeated_sentences(spark, sf):
     return doc_sentences(spark, sf).groupBy("sentence").agg(F.count("*").alias("n")).orderBy(F.desc("n"), "sentence").limit(20)
 
 
-@query("SELECT min(doc_id) AS doc_id, count(*) AS n FROM documents GROUP BY text")
+@query("SELECT min(doc_id) AS doc_id, count(*) AS n FROM documents GROUP BY coalesce(md5(text), 'null|' || doc_id)")
 def dedup_exact(spark, sf):
     return corpus.dedup(documents(spark, sf), "doc_id", corpus.exact_key(F.col("text")))
 
@@ -428,9 +519,33 @@ def dedup_letters(spark, sf):
     return corpus.dedup(documents(spark, sf), "doc_id", letters_key(F.col("text")))
 
 
-@query(f"SELECT min(doc_id) AS keep_id, array_to_string(list(doc_id ORDER BY doc_id), ',') AS members FROM documents GROUP BY {O.KEY} HAVING count(*) > 1")
+@query(f"SELECT doc_id, keep_id FROM (SELECT doc_id, min(doc_id) OVER (PARTITION BY k) AS keep_id, count(*) OVER (PARTITION BY k) AS n FROM (SELECT doc_id, {O.KEY} AS k FROM documents)) WHERE n > 1")
 def duplicate_groups(spark, sf):
-    return corpus.duplicate_groups(documents(spark, sf), "doc_id").select("keep_id", F.concat_ws(",", F.transform("members", lambda x: x.cast("string"))).alias("members"))
+    return corpus.duplicate_groups(documents(spark, sf), "doc_id")
+
+
+ARTICLES = f"atext AS (SELECT page_id, url, {O.strip(scope='article')} AS text FROM pages)"
+PAGE_GROUPS = f"{ARTICLES}, grp AS (SELECT page_id, url, keep_id FROM (SELECT page_id, url, min(page_id) OVER (PARTITION BY k) AS keep_id, count(*) OVER (PARTITION BY k) AS n FROM (SELECT page_id, url, {O.letters_key('page_id')} AS k FROM atext)) WHERE n > 1)"
+STATUS = f"alive AS (SELECT page_id FROM pages WHERE NOT (CAST('0x' || substr(md5({O.HOST} || 'r'), 1, 2) AS INT) < 64 OR CAST('0x' || substr(md5(url || 'r'), 1, 2) AS INT) < 128))"
+
+
+def article_groups(spark, sf):
+    return corpus.duplicate_groups(pages(spark, sf).select("page_id", "url", strip_markup(F.col("html"), "article").alias("text")), "page_id", columns=("url",))
+
+
+@query(f"WITH {PAGE_GROUPS} SELECT page_id, keep_id, url FROM grp")
+def duplicate_pages(spark, sf):
+    return article_groups(spark, sf)
+
+
+@query(f"WITH {PAGE_GROUPS}, {STATUS} SELECT keep_id, min(page_id) AS page_id FROM grp WHERE page_id IN (SELECT page_id FROM alive) GROUP BY keep_id")
+def first_working(spark, sf):
+    return corpus.first_working(article_groups(spark, sf), crawl.liveness(pages(spark, sf)))
+
+
+@query(f"SELECT kind, count(*) AS texts, count(DISTINCT k) AS kept, (count(*) - count(DISTINCT k)) * 1000000 // count(*) AS dropped_ppm FROM (SELECT 'exact' AS kind, coalesce(md5(text), 'null|' || doc_id) AS k FROM documents UNION ALL SELECT 'letters', {O.KEY} FROM documents) GROUP BY kind")
+def duplicate_ratio(spark, sf):
+    return corpus.duplicate_ratio(documents(spark, sf), "doc_id")
 
 
 # --- crawl ---------------------------------------------------------------------------------------------------------
@@ -467,43 +582,16 @@ def derived_links(spark, sf):
     return crawl.derived_graph(pages(spark, sf)).groupBy("src_id", "dst_id").agg(F.count("*").alias("n"))
 
 
-@query(f"WITH RECURSIVE {O.EDGES}, {O.SEEDS}, bfs(page_id, depth) AS (SELECT page_id, 0 FROM seeds UNION SELECT dst_id, depth + 1 FROM bfs JOIN edges ON src_id = page_id WHERE depth < 4) SELECT page_id, CAST(min(depth) AS INT) AS depth FROM bfs GROUP BY page_id")
+@query(f"WITH RECURSIVE {O.EDGES}, {O.SEEDS}, ue AS MATERIALIZED (SELECT DISTINCT src_id, dst_id FROM edges), bfs(page_id, depth) AS (SELECT page_id, 0 FROM seeds UNION SELECT dst_id, depth + 1 FROM bfs JOIN ue ON src_id = page_id WHERE depth < 20) SELECT page_id, CAST(min(depth) AS INT) AS depth FROM bfs GROUP BY page_id")
 def crawl_breadth(spark, sf):
-    p = pages(spark, sf)
-    return crawl.breadth_first(crawl.derived_graph(p), crawl.choose_seeds(p), max_depth=4)
-
-
-@query()
-def crawl_breadth_whole(spark, sf):
     p = pages(spark, sf)
     return crawl.breadth_first(crawl.derived_graph(p), crawl.choose_seeds(p))
 
 
-def _crawl_query(name, host_part=None, **options):
-    def f(spark, sf):
-        p = pages(spark, sf)
-        budget = max(20, -(-p.count() // 20))  # a round takes a twentieth of the pages; rounds go on until none waits
-        limit = {} if host_part is None else {"hosts": p.select("page_id", T.host(F.col("url")).alias("host")), "per_host": -(-budget // host_part)}
-        return crawl.crawl(crawl.derived_graph(p), crawl.choose_seeds(p), crawl.relevant_pages(p), budget=budget, **limit, **options)
-
-    QUERIES[name] = f
-
-
-_crawl_query("crawl_focused")
-_crawl_query("crawl_focused_per_host", host_part=4)
-_crawl_query("crawl_unfocused", order="breadth")
-_crawl_query("crawl_relevant_only", expand="relevant")
-_crawl_query("crawl_tolerance", order="breadth", tolerance=1)
-
-
-@query()
-def harvest_curve(spark, sf):
-    return crawl.harvest(QUERIES["crawl_focused"](spark, sf))
-
-
 @query(f"WITH w AS (SELECT DISTINCT {O.HOST} AS host, CAST('0x' || substr(md5({O.HOST} || 'r'), 1, 2) AS INT) AS b, page_id, CAST('0x' || substr(md5(url || 'r'), 1, 2) AS INT) AS g FROM pages), s AS (SELECT host, count(*) AS n, count(*) FILTER (b < 64 OR g < 128) AS lost FROM w GROUP BY host) SELECT CAST(sum(n) AS BIGINT) AS links, CAST(sum(lost) AS BIGINT) AS links_lost, CAST(sum(lost) * 1000000 // sum(n) AS BIGINT) AS links_ppm, count(*) AS sites, count(*) FILTER (n = lost) AS sites_lost, count(*) FILTER (n = lost) * 1000000 // count(*) AS sites_ppm FROM s")
 def link_rot(spark, sf):
-    return crawl.link_rot(crawl.liveness(pages(spark, sf)))
+    now = crawl.liveness(pages(spark, sf))
+    return crawl.link_rot(now.withColumn("status", F.lit("alive")), now)
 
 
 @query(f"WITH r AS (SELECT page_id, {O.HOST} AS host, regexp_extract(url, '://[^/]*(/[^?#]*)', 1) AS path, CAST('0x' || substr(md5({O.HOST}), 1, 2) AS INT) AS h FROM pages), a AS (SELECT *, CASE WHEN h < 13 THEN '/' WHEN h < 26 THEN '/de' ELSE '' END AS prefix FROM r) SELECT page_id, host, (row_number() OVER (PARTITION BY host ORDER BY page_id) - 1) * (500 + 10 * h) AS start_ms FROM a WHERE prefix = '' OR NOT starts_with(path, prefix)")
@@ -514,14 +602,17 @@ def politeness_slots(spark, sf):
 
 # --- curation ------------------------------------------------------------------------------------------------------
 
-VOTES = """place AS (SELECT page_id, row_number() OVER (ORDER BY page_id) - 1 AS k FROM pages),
-vt AS (SELECT event_id, ts, user_id, page_id, CASE WHEN event_type IN ('purchase', 'click') THEN 1 WHEN event_type = 'error' THEN -1 ELSE 0 END AS vote,
- CASE WHEN event_type IN ('purchase', 'click', 'error') THEN 'vote' WHEN event_type = 'signup' AND user_id % 10 = 0 THEN 'verify' END AS kind
- FROM events JOIN place ON k = event_id % (SELECT count(*) FROM pages)),
-closed AS (SELECT page_id, min(ts) AS closed_at FROM vt WHERE kind = 'verify' GROUP BY page_id)"""
+VOTES = f"""place AS (SELECT page_id, row_number() OVER (ORDER BY page_id) - 1 AS k FROM pages),
+ev AS (SELECT event_id, ts, user_id, page_id, event_type, CAST(json_extract_string(props, '$.k') AS INT) AS slot FROM events JOIN place ON k = event_id % (SELECT count(*) FROM pages)),
+vk AS (SELECT *, CASE WHEN user_id % 10 = 0 AND event_type = 'error' AND slot < 5 THEN 'change' WHEN event_type IN ('purchase', 'click', 'error') THEN 'vote' WHEN event_type = 'signup' AND user_id % 10 = 0 THEN 'verify' END AS kind FROM ev),
+vt AS MATERIALIZED (SELECT event_id, ts, user_id, page_id, CASE WHEN kind = 'change' THEN 0 WHEN event_type IN ('purchase', 'click') THEN 1 WHEN event_type = 'error' THEN -1 ELSE 0 END AS vote, kind,
+ CASE WHEN kind = 'change' THEN {LANG_LIST}[slot % 4 + 1] END AS lang, CASE WHEN kind <> 'vote' THEN CASE WHEN slot >= 95 THEN 'site' ELSE 'page' END END AS scope FROM vk WHERE kind IS NOT NULL),
+sit AS (SELECT page_id, {O.HOST} AS host FROM pages),
+act AS MATERIALIZED (SELECT page_id, ts, event_id, kind, lang, scope FROM vt WHERE scope = 'page' UNION ALL SELECT b.page_id, ts, event_id, kind, lang, scope FROM vt JOIN sit a USING (page_id) JOIN sit b ON a.host = b.host WHERE scope = 'site'),
+closed AS (SELECT page_id, min(ts) AS closed_at FROM act GROUP BY page_id)"""
 TALLY = f"""{VOTES}, lastv AS (SELECT page_id, user_id, arg_max(vote, {{'t': ts, 'e': event_id}}) AS vote FROM vt LEFT JOIN closed USING (page_id) WHERE kind = 'vote' AND (closed_at IS NULL OR ts < closed_at) GROUP BY ALL),
 tal AS (SELECT page_id, CAST(sum(vote) AS BIGINT) AS net, count(*) AS n FROM lastv GROUP BY page_id)"""
-BOARD = f"{TALLY}, brd AS (SELECT p.page_id, {O.HOST.replace('url', 'p.url')} AS host, coalesce(net, 0) AS net, coalesce(n, 0) AS n, CASE WHEN closed_at IS NOT NULL THEN 'verified' WHEN coalesce(n, 0) >= 3 AND coalesce(net, 0) <= -2 THEN 'rejected' ELSE 'open' END AS status FROM pages p LEFT JOIN tal USING (page_id) LEFT JOIN closed USING (page_id))"
+BOARD = f"{TALLY}, brd AS MATERIALIZED (SELECT p.page_id, {O.HOST.replace('url', 'p.url')} AS host, coalesce(net, 0) AS net, coalesce(n, 0) AS n, CASE WHEN closed_at IS NOT NULL THEN 'verified' WHEN coalesce(n, 0) >= 3 AND coalesce(net, 0) <= -2 THEN 'rejected' ELSE 'open' END AS status FROM pages p LEFT JOIN tal USING (page_id) LEFT JOIN closed USING (page_id))"
 
 
 def vote_log(spark, sf):
@@ -535,7 +626,7 @@ def page_board(spark, sf):
 @query(f"WITH {TALLY} SELECT page_id, net, n FROM tal")
 def board_tally(spark, sf):
     log = vote_log(spark, sf)
-    return curation.tally(log, curation.closings(log))
+    return curation.tally(log, curation.closings(curation.actions(log, pages(spark, sf))))
 
 
 @query(f"WITH {BOARD} SELECT page_id, host, net, n, status FROM brd")
@@ -591,10 +682,10 @@ def base_page_metadata(spark, sf):
 
 
 _PROFILE = with_(
-    O.model(), "gr AS (SELECT feature, lang, cnt FROM counts WHERE o > 0)",
+    O.model((1, 2, 3, 4, 5)), "gr AS (SELECT feature, lang, cnt FROM counts WHERE o > 0)",
     "pr AS (SELECT * FROM (SELECT lang, feature, row_number() OVER (PARTITION BY lang ORDER BY cnt DESC, feature) AS rk FROM gr) WHERE rk <= 300)",
     TEST, f"tw AS (SELECT doc_id, word, count(*) AS n FROM (SELECT doc_id, unnest({O.tok()}) AS word FROM src) GROUP BY ALL)",
-    "tg AS (SELECT doc_id, n, unnest(list_transform(range(1, length(word) + 4 - k), lambda i: substr(' ' || word || ' ', CAST(i AS INT), k))) AS feature FROM tw, (VALUES (1), (2), (3)) t(k))",
+    "tg AS (SELECT doc_id, n, unnest(list_transform(range(1, length(word) + 4 - k), lambda i: substr(' ' || word || ' ', CAST(i AS INT), k))) AS feature FROM tw, (VALUES (1), (2), (3), (4), (5)) t(k))",
     "ow AS (SELECT * FROM (SELECT doc_id, feature, row_number() OVER (PARTITION BY doc_id ORDER BY sum(n) DESC, feature) AS own FROM tg GROUP BY doc_id, feature) WHERE own <= 300)",
     "ds AS (SELECT ow.doc_id, l.lang, sum(coalesce(abs(pr.rk - ow.own), 300)) AS d FROM ow CROSS JOIN (SELECT DISTINCT lang FROM pr) l LEFT JOIN pr ON pr.lang = l.lang AND pr.feature = ow.feature GROUP BY ALL)",
     select="SELECT doc_id, lang, CAST(d AS BIGINT) AS distance FROM (SELECT *, row_number() OVER (PARTITION BY doc_id ORDER BY d, lang) AS k FROM ds) WHERE k = 1",
@@ -603,8 +694,9 @@ _PROFILE = with_(
 
 @query(_PROFILE)
 def base_rank_profile(spark, sf):
-    grams = I.feature_counts(training(spark, sf), with_words=False)
-    return I.by_rank_profile(testing(spark, sf), KEY, I.rank_profiles(grams), LANGUAGES)
+    orders = (1, 2, 3, 4, 5)
+    grams = I.feature_counts(training(spark, sf), orders, with_words=False)
+    return I.by_rank_profile(testing(spark, sf), KEY, I.rank_profiles(grams), LANGUAGES, orders)
 
 
 PREDICTED = (O.model(), TEST, O.identified("doc_id"), "pd AS (SELECT d.lang AS truth, i.lang AS said FROM ident i JOIN documents d USING (doc_id))")

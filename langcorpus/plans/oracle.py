@@ -2,11 +2,12 @@
 
 from __future__ import annotations
 
-from ..functions.text import BLOCK_TAGS, ENTITIES, LANGUAGES, MEDIA
+from ..functions.text import BLOCK_TAGS, ENTITIES, LANGUAGES, MEDIA, TARGETS
 
 LETTERS = "regexp_replace(text, '[^\\p{L}]', '', 'g')"
 TRAIN = f"substr(md5({LETTERS}), 1, 1) < '8'"
-KEY = f"md5(CASE WHEN {LETTERS} = '' THEN '#' || text ELSE {LETTERS} END)"
+LETTERS_KEY = f"md5(CASE WHEN {LETTERS} = '' THEN '#' || text ELSE {LETTERS} END)"
+KEY = f"coalesce({LETTERS_KEY}, 'null|' || doc_id)"
 TARGET = "lang IN ('de', 'es', 'fr')"
 HOST = "lower(regexp_extract(url, '^[a-zA-Z]+://([^/?#]*)', 1))"
 PATH_LANG = "regexp_extract(url, '://[^/]*/([a-z]{2})/', 1)"
@@ -45,43 +46,62 @@ def _list(items) -> str:
     return "[" + ", ".join(items) + "]"
 
 
-def model(orders=(1, 2, 3), where: str = TRAIN) -> str:
-    """CTEs ``counts``, ``model(o, feature, lang, cnt, cost)`` and ``wide(o, feature, costs)``."""
+def model(orders=(1, 2, 3), where: str = TRAIN, languages=LANGUAGES, docs: str = "documents", p: str = "") -> str:
+    """CTEs ``counts``, ``model(o, feature, lang, cnt, cost)`` and ``wide(o, feature, costs)``, their names after ``p``."""
     ks = ", ".join(f"({k})" for k in orders)
-    slots = _list(f"coalesce(max(cost) FILTER (lang = '{x}'), 7000000)" for x in LANGUAGES)
+    slots = _list(f"coalesce(max(cost) FILTER (lang = '{x}'), 7000000)" for x in languages)
     return f"""
-wc AS (SELECT lang, word, count(*) AS n FROM (SELECT lang, unnest({tok()}) AS word FROM documents WHERE {where}) GROUP BY ALL),
-wg AS (SELECT lang, n, k AS o, unnest(list_transform(range(1, length(word) + 4 - k), lambda i: substr(' ' || word || ' ', CAST(i AS INT), k))) AS feature FROM wc, (VALUES {ks}) t(k)),
-counts AS (SELECT 0 AS o, word AS feature, lang, n AS cnt FROM wc UNION ALL SELECT o, feature, lang, CAST(sum(n) AS BIGINT) FROM wg GROUP BY ALL),
-tot AS (SELECT o, lang, sum(cnt) AS total FROM counts GROUP BY ALL),
-model AS (SELECT c.o, feature, c.lang, cnt, CAST(round(-log10(CAST(cnt AS DOUBLE) / total) * 1000000) AS BIGINT) AS cost FROM counts c JOIN tot USING (o, lang)),
-wide AS (SELECT o, feature, {slots} AS costs FROM model GROUP BY o, feature)"""
+{p}wc AS (SELECT lang, word, count(*) AS n FROM (SELECT lang, unnest({tok()}) AS word FROM {docs} WHERE {where}) GROUP BY ALL),
+{p}wg AS (SELECT lang, n, k AS o, unnest(list_transform(range(1, length(word) + 4 - k), lambda i: substr(' ' || word || ' ', CAST(i AS INT), k))) AS feature FROM {p}wc, (VALUES {ks}) t(k)),
+{p}counts AS (SELECT 0 AS o, word AS feature, lang, n AS cnt FROM {p}wc UNION ALL SELECT o, feature, lang, CAST(sum(n) AS BIGINT) FROM {p}wg GROUP BY ALL),
+{p}tot AS (SELECT o, lang, sum(cnt) AS total FROM {p}counts GROUP BY ALL),
+{p}model AS (SELECT c.o, feature, c.lang, cnt, CAST(round(-log10(CAST(cnt AS DOUBLE) / total) * 1000000) AS BIGINT) AS cost FROM {p}counts c JOIN {p}tot USING (o, lang)),
+{p}wide AS MATERIALIZED (SELECT o, feature, {slots} AS costs FROM {p}model GROUP BY o, feature)"""
 
 
-def identified(keys: str, orders=(1, 2, 3), name: str = "ident", src: str = "src", allowed: str | None = None) -> str:
+def identified(keys: str, orders=(1, 2, 3), name: str = "ident", src: str = "src", allowed: str | None = None, languages=LANGUAGES, wide: str = "wide") -> str:
     """CTEs that end in ``name(keys, lang, cost, runner_up, margin, units)`` for a relation ``src(keys, text)``."""
-    n = len(LANGUAGES)
+    n = len(languages)
     ks = ", ".join(f"({k})" for k in orders)
     p = name
     sums = ", ".join(f"sum(costs[{j}]) AS s{j}" for j in range(1, n + 1))
     mean = _list(f"s{j} // u" for j in range(1, n + 1))
     none = _list(["7000000"] * n)
     total = ", ".join(f"sum(n * costs[{j}]) AS c{j}" for j in range(1, n + 1))
-    named = _list(f"{{'t': c{j}, 'l': '{x}'}}" for j, x in enumerate(LANGUAGES, 1))
+    named = _list(f"{{'t': c{j}, 'l': '{x}'}}" for j, x in enumerate(languages, 1))
     if allowed:
         named = f"list_filter({named}, lambda s: list_contains({allowed}, s.l))"
     more = f", any_value({allowed}) AS {allowed}" if allowed else ""
     carry = f", {allowed}" if allowed else ""
     return f"""
-{p}_tk AS (SELECT {keys}{carry}, word, count(*) AS n FROM (SELECT {keys}{carry}, unnest({tok()}) AS word FROM {src}) GROUP BY ALL),
-{p}_kw AS (SELECT d.word, w.costs FROM (SELECT DISTINCT word FROM {p}_tk) d LEFT JOIN wide w ON w.o = 0 AND w.feature = d.word),
+{p}_tk AS MATERIALIZED (SELECT {keys}{carry}, word, count(*) AS n FROM (SELECT {keys}{carry}, unnest({tok()}) AS word FROM {src}) GROUP BY ALL),
+{p}_kw AS MATERIALIZED (SELECT d.word, w.costs FROM (SELECT DISTINCT word FROM {p}_tk) d LEFT JOIN {wide} w ON w.o = 0 AND w.feature = d.word),
 {p}_ug AS (SELECT word, k AS o, unnest(list_transform(range(1, length(word) + 4 - k), lambda i: substr(' ' || word || ' ', CAST(i AS INT), k))) AS feature FROM {p}_kw, (VALUES {ks}) t(k) WHERE costs IS NULL),
-{p}_ms AS (SELECT word, o, count(*) AS u, {sums} FROM {p}_ug JOIN wide USING (o, feature) GROUP BY word, o),
+{p}_ms AS (SELECT word, o, count(*) AS u, {sums} FROM {p}_ug JOIN {wide} USING (o, feature) GROUP BY word, o),
 {p}_bo AS (SELECT word, arg_max({mean}, o) AS costs FROM {p}_ms GROUP BY word),
-{p}_sw AS (SELECT k.word, coalesce(k.costs, b.costs, {none}) AS costs FROM {p}_kw k LEFT JOIN {p}_bo b USING (word)),
+{p}_sw AS MATERIALIZED (SELECT k.word, coalesce(k.costs, b.costs, {none}) AS costs FROM {p}_kw k LEFT JOIN {p}_bo b USING (word)),
 {p}_tc AS (SELECT {keys}{more}, sum(n) AS units, {total} FROM {p}_tk JOIN {p}_sw USING (word) GROUP BY {keys}),
 {p}_an AS (SELECT {keys}, CAST(units AS BIGINT) AS units, list_sort({named}) AS r FROM {p}_tc),
-{p} AS (SELECT {keys}, coalesce(r[1].l, 'und') AS lang, CAST(r[1].t // units AS BIGINT) AS cost, r[2].l AS runner_up, CAST((r[2].t - r[1].t) // units AS BIGINT) AS margin, coalesce(units, 0) AS units, r FROM (SELECT DISTINCT {keys} FROM {src}) LEFT JOIN {p}_an USING ({keys}))"""
+{p} AS MATERIALIZED (SELECT {keys}, coalesce(r[1].l, 'und') AS lang, CAST(r[1].t // units AS BIGINT) AS cost, r[2].l AS runner_up, CAST((r[2].t - r[1].t) // units AS BIGINT) AS margin, coalesce(units, 0) AS units, r FROM (SELECT DISTINCT {keys} FROM {src}) LEFT JOIN {p}_an USING ({keys}))"""
+
+
+def unit_sets(name: str, src: str, keys: str, allowed: str | None = None, threshold: int = 2, counting: str = "consecutive", languages=LANGUAGES, wide: str = "wide", text: str = "text") -> str:
+    """CTEs from ``src(keys, text)`` to ``name_set(keys, held, langs)``, ``name_sh(keys, lang, n, ppm)`` and
+    ``name_top(keys, lang, ppm)``, by windows and the automaton."""
+    carry = f", {allowed}" if allowed else ""
+    return f"""
+{name}_win AS (SELECT {keys}{carry}, x.i AS i, x.w AS text FROM (SELECT {keys}{carry}, unnest({windows(text)}) AS x FROM {src})),
+{identified(keys + ", i", name=name + "_lab", src=name + "_win", allowed=allowed, languages=languages, wide=wide)},
+{name}_arr AS (SELECT {keys}, list(lang ORDER BY i) AS labels FROM {name}_lab GROUP BY {keys}),
+{name}_set AS MATERIALIZED (SELECT {keys}, held, list_sort(list_distinct(held)) AS langs FROM (SELECT {keys}, {held("labels", threshold, counting)} AS held FROM {name}_arr WHERE len(list_filter(labels, lambda x: x <> 'und')) > 0)),
+{name}_one AS (SELECT {keys}, unnest(held) AS lang FROM {name}_set),
+{name}_sh AS MATERIALIZED (SELECT {keys}, lang, count(*) AS n, CAST(count(*) * 1000000 // sum(count(*)) OVER (PARTITION BY {keys}) AS BIGINT) AS ppm FROM {name}_one GROUP BY {keys}, lang),
+{name}_top AS MATERIALIZED (SELECT {keys}, lang, ppm FROM (SELECT *, row_number() OVER (PARTITION BY {keys} ORDER BY n DESC, lang) AS k FROM {name}_sh) WHERE k = 1)"""
+
+
+def repertoire(langs: str, others: bool = True, languages=LANGUAGES, targets=TARGETS) -> str:
+    found = f"list_filter({langs}, lambda x: x IN ({', '.join(repr(x) for x in targets)}))"
+    return f"list_concat({found}, {_list(repr(x) for x in languages if x not in targets)})" if others else found
 
 
 def held(labels: str, threshold: int = 2, counting: str = "consecutive") -> str:
@@ -101,6 +121,13 @@ def held(labels: str, threshold: int = 2, counting: str = "consecutive") -> str:
   'held': list_append(s.held, CASE WHEN {take} THEN x.cur ELSE s.cur END)}}).held"""
 
 
+def merged(pieces: str, guessed: str) -> str:
+    """Pieces with those joined again whose border ends no sentence, as a reduction over one-element lists."""
+    token = "regexp_extract(a[-1], '(?:^|[ (])(\\p{L}{1,4})\\.$', 1)"
+    open_ = f"(list_contains({guessed}, {token}) OR length({token}) = 1 OR regexp_matches(b[1], '^\\p{{Ll}}'))"
+    return f"""coalesce(list_reduce(list_transform({pieces}, lambda x: [x]), lambda a, b: CASE WHEN {open_} THEN list_append(a[:-2], a[-1] || ' ' || b[1]) ELSE list_append(a, b[1]) END), [])"""
+
+
 def split_sentences(line: str = "line", listed: str | None = None) -> str:
     marked = f"regexp_replace({line}, '([.!?]+)[ \\t]+', '\\1' || chr(1), 'g')"
     if listed:
@@ -114,6 +141,64 @@ def complete(s: str = "sentence") -> str:
     return f"""(regexp_matches({s}, '^["''«(]?[\\p{{Lu}}0-9]') AND regexp_matches({s}, '[.!?]["''»)]?$') AND {words} >= 3 AND {letters} * 1000000 >= 600000 * length({s}))"""
 
 
+def line_rows(src: str = "documents", key: str = "doc_id", name: str = "ln", extra: str = "") -> str:
+    """CTE ``name(key, line_no, line)`` of the lines of ``src(key, text)``."""
+    return f"{name} AS (SELECT {key}{extra}, CAST(i - 1 AS INT) AS line_no, l[i] AS line FROM (SELECT {key}{extra}, string_split(text, chr(10)) AS l FROM {src}) d, LATERAL (SELECT unnest(range(1, len(l) + 1)) AS i))"
+
+
+CANDIDATE = "regexp_matches(line, '[.!?]') AND regexp_matches(line, '\\p{L}{2}')"
+
+
+def sentence_rows(src: str, key: str, name: str = "sent", extra: str = "", listed: str | None = None, pieces: str | None = None) -> str:
+    """CTE ``name(key, line_no, sent_no, sentence)`` of the sentences of ``src(key, line_no, line)``."""
+    cut = pieces or split_sentences(listed=listed)
+    return f"{name} AS (SELECT {key}{extra}, line_no, CAST(i - 1 AS INT) AS sent_no, s[i] AS sentence FROM (SELECT {key}{extra}, line_no, {cut} AS s FROM {src}) d, LATERAL (SELECT unnest(range(1, len(s) + 1)) AS i))"
+
+
+def letters_key(key: str) -> str:
+    return f"coalesce({LETTERS_KEY}, 'null|' || {key})"
+
+
+def crawled(rounds: int, budget: str, order: str = "precedence", expand: str = "all", tolerance: int | None = None, per_host: str | None = None, preferred: str | None = None, blacklist: tuple[int, int] | None = None, name: str = "log", seeds: str = "seeds", relevant: str = "relevant", edges: str = "edges") -> str:
+    """CTEs of a crawl in unrolled rounds that end in ``name(page_id, round, depth, precedence, misses, relevant)``.
+
+    Needs ``seeds(page_id)``, ``relevant(page_id)``, ``edges(src_id, dst_id)``, and ``hosts(page_id, host, useful, total)`` for limits by site."""
+    turn = ("precedence, " if order == "precedence" else "") + "depth, md5(CAST(page_id AS VARCHAR)), page_id"
+    p, out = name, []
+    link = f"(SELECT DISTINCT src_id, dst_id FROM {edges})"
+    if expand == "relevant_same_host":
+        link = f"(SELECT DISTINCT src_id, dst_id FROM {edges} JOIN hosts a ON a.page_id = src_id JOIN hosts b ON b.page_id = dst_id WHERE a.host = b.host)"
+    out.append(f"{p}_e AS MATERIALIZED {link}")
+    out.append(f"{p}_w0 AS (SELECT DISTINCT page_id, 0 AS precedence, 0 AS depth, 0 AS misses FROM {seeds})")
+    out.append(f"{p}_g0 AS (SELECT CAST(NULL AS BIGINT) AS page_id, 0 AS round, 0 AS depth, 0 AS precedence, 0 AS misses, false AS relevant, false AS pref WHERE false)")
+    first = f"page_id IN (SELECT page_id FROM {preferred or relevant})"
+    opened = ["true"]
+    if expand != "all":
+        opened.append("t.relevant")
+    if tolerance is not None:
+        opened.append(f"t.misses <= {tolerance}")
+    for r in range(1, rounds + 1):
+        ready = f"{p}_w{r - 1}"
+        if per_host:
+            ready = f"(SELECT * EXCLUDE (hk) FROM (SELECT w.*, row_number() OVER (PARTITION BY host ORDER BY {turn.replace('page_id', 'w.page_id')}) AS hk FROM {p}_w{r - 1} w LEFT JOIN hosts USING (page_id)) WHERE hk <= {per_host})"
+        out.append(
+            f"{p}_t{r} AS MATERIALIZED (SELECT page_id, {r} AS round, depth, precedence, CASE WHEN rel THEN 0 ELSE misses + 1 END AS misses, rel AS relevant, pref FROM "
+            f"(SELECT *, page_id IN (SELECT page_id FROM {relevant}) AS rel, {first} AS pref FROM {ready} ORDER BY {turn} LIMIT ({budget})))"
+        )
+        out.append(f"{p}_g{r} AS MATERIALIZED (SELECT * FROM {p}_g{r - 1} UNION ALL SELECT * FROM {p}_t{r})")
+        black = ""
+        if blacklist:
+            least, pages = blacklist
+            out.append(f"{p}_b{r} AS MATERIALIZED (SELECT host FROM {p}_g{r} JOIN hosts USING (page_id) GROUP BY host HAVING count(*) >= {pages} AND sum(useful) * 1000000 // greatest(sum(total), 1) < {least})")
+            black = f" AND page_id NOT IN (SELECT page_id FROM hosts WHERE host IN (SELECT host FROM {p}_b{r}))"
+        out.append(
+            f"{p}_w{r} AS MATERIALIZED (SELECT page_id, min(precedence) AS precedence, min(depth) AS depth, min(misses) AS misses FROM (SELECT page_id, precedence, depth, misses FROM {p}_w{r - 1} UNION ALL "
+            f"SELECT e.dst_id, CASE WHEN t.pref THEN 0 ELSE 1 END, t.depth + 1, t.misses FROM {p}_t{r} t JOIN {p}_e e ON e.src_id = t.page_id WHERE {' AND '.join(opened)}) WHERE page_id NOT IN (SELECT page_id FROM {p}_g{r}){black} GROUP BY page_id)"
+        )
+        out.append(f"{name} AS MATERIALIZED (SELECT page_id, round, depth, precedence, misses, relevant FROM {p}_g{rounds})")
+    return ",\n".join(out)
+
+
 LINKS = """links AS (SELECT page_id, url, g.i - 1 AS ordinal, l[g.i] AS href FROM (SELECT page_id, url, regexp_extract_all(html, '<a [^>]*href="([^"]*)"', 1) AS l FROM pages) p, LATERAL (SELECT unnest(range(1, len(l) + 1)) AS i) g)"""
 TEXT_LINK = f"NOT regexp_matches(lower(regexp_replace(href, '[?#].*$', '', 'g')), '{MEDIA}') AND NOT regexp_matches(href, '^(mailto|javascript|tel):')"
 EDGES = f"""{LINKS},

@@ -1,16 +1,57 @@
-"""Folders that driver and executors share."""
+"""Folders that driver and executors share, and stages written to them."""
 
 from __future__ import annotations
 
+import atexit
+import re
+import shutil
+import tempfile
 import uuid
+from functools import lru_cache
+from urllib.parse import urlparse
 
-from pyspark.sql import SparkSession
+from pyspark.sql import DataFrame, SparkSession
 
-#: Used only where the session names no shared folder, as in tests on one machine.
-LOCAL_SHARED = "file:/tmp/langcorpus-shared"
+
+@lru_cache(maxsize=1)
+def _own_folder() -> str:
+    path = tempfile.mkdtemp(prefix="langcorpus-")
+    atexit.register(shutil.rmtree, path, True)
+    return "file://" + path
+
+
+def base_folder(spark: SparkSession) -> str:
+    """``spark.checkpoint.dir`` of the session; a folder of this process where Spark runs on one machine and names none."""
+    named = spark.conf.get("spark.checkpoint.dir", None)
+    if named:
+        return named.rstrip("/")
+    if not re.match(r"local(\[|$)", spark.sparkContext.master):
+        raise ValueError("set spark.checkpoint.dir to a folder that the driver and all executors share")
+    return _own_folder()
 
 
 def shared_folder(spark: SparkSession, name: str) -> str:
-    """A new folder's path below ``spark.checkpoint.dir``; nothing is created yet."""
-    base = spark.conf.get("spark.checkpoint.dir", None) or LOCAL_SHARED
-    return f"{base.rstrip('/')}/{name}-{uuid.uuid4().hex}"
+    """A new folder's path below the shared one; nothing is created yet."""
+    return f"{base_folder(spark)}/{name}-{uuid.uuid4().hex}"
+
+
+def staged(df: DataFrame, name: str) -> DataFrame:
+    """The rows written as Parquet and read back: cuts the lineage, and a lost executor costs no rerun."""
+    path = shared_folder(df.sparkSession, name)
+    df.write.option("compression", "zstd").parquet(path)
+    return df.sparkSession.read.schema(df.schema).parquet(path)
+
+
+def cut(df: DataFrame) -> DataFrame:
+    """A checkpoint in the shared folder, for rows whose schema Parquet would not keep."""
+    context = df.sparkSession.sparkContext
+    if context.getCheckpointDir() is None:
+        context.setCheckpointDir(base_folder(df.sparkSession))
+    return df.checkpoint()
+
+
+def open_fs(uri: str):
+    """(pyarrow file system, path) of a URI or a plain path."""
+    from pyarrow import fs
+
+    return fs.FileSystem.from_uri(uri) if urlparse(uri).scheme else (fs.LocalFileSystem(), uri)

@@ -7,6 +7,7 @@ from pathlib import Path
 import duckdb
 
 sys.path.insert(0, str(Path(__file__).resolve().parents[1]))
+took: dict[str, float] = {}
 TABLES = "region nation customer supplier part orders lineitem events documents embeddings pages benchmark labels conversations".split()
 
 
@@ -19,8 +20,10 @@ def compare(spark, sf_dir, name):
     """None if the query's rows equal its SQL's, else what differs; '' without SQL."""
     import __spark_entry__ as entry
 
+    began = time.time()
     frame = entry.queries()[name](spark, sf_dir)
     got = rows(frame.columns, [tuple(r) for r in frame.collect()])
+    took["spark"] = time.time() - began
     sql = entry.oracle_sql().get(name)
     if sql is None:
         return ""
@@ -42,7 +45,7 @@ if __name__ == "__main__":
 
     import __spark_entry__ as entry
 
-    session = SparkSession.builder.master("local[8]").config("spark.sql.shuffle.partitions", "8").config("spark.driver.memory", "8g").config("spark.ui.enabled", "false").config("spark.sql.session.timeZone", "UTC").getOrCreate()
+    session = SparkSession.builder.master("local[8]").config("spark.sql.shuffle.partitions", "8").config("spark.driver.memory", "8g").config("spark.ui.enabled", "false").config("spark.sql.session.timeZone", "UTC").config("spark.ui.showConsoleProgress", "false").getOrCreate()
     session.sparkContext.setLogLevel("OFF")
     for n in sys.argv[2:] or [x for x in entry.queries() if not x.startswith("op") and x != "pipeline"]:
         began = time.time()
@@ -50,4 +53,4 @@ if __name__ == "__main__":
             said = compare(session, f"/root/testdata/{sys.argv[1]}", n)
         except Exception as e:
             said = "ERROR " + str(e)[:400].replace("\n", " ")
-        print(n, "ok" if said is None else said or "no SQL", f"{time.time() - began:.1f}", flush=True)
+        print(n, "ok" if said is None else said or "no SQL", f"{time.time() - began:.1f} (Spark {took.get('spark', 0):.1f})", flush=True)
