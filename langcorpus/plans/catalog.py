@@ -602,8 +602,8 @@ def politeness_slots(spark, sf):
 
 # --- curation ------------------------------------------------------------------------------------------------------
 
-VOTES = f"""place AS (SELECT page_id, row_number() OVER (ORDER BY page_id) - 1 AS k FROM pages),
-ev AS (SELECT event_id, ts, user_id, page_id, event_type, CAST(json_extract_string(props, '$.k') AS INT) AS slot FROM events JOIN place ON k = event_id % (SELECT count(*) FROM pages)),
+VOTES = f"""vplace AS (SELECT page_id, row_number() OVER (ORDER BY page_id) - 1 AS k FROM pages),
+ev AS (SELECT event_id, ts, user_id, page_id, event_type, CAST(json_extract_string(props, '$.k') AS INT) AS slot FROM events JOIN vplace ON k = event_id % (SELECT count(*) FROM pages)),
 vk AS (SELECT *, CASE WHEN user_id % 10 = 0 AND event_type = 'error' AND slot < 5 THEN 'change' WHEN event_type IN ('purchase', 'click', 'error') THEN 'vote' WHEN event_type = 'signup' AND user_id % 10 = 0 THEN 'verify' END AS kind FROM ev),
 vt AS MATERIALIZED (SELECT event_id, ts, user_id, page_id, CASE WHEN kind = 'change' THEN 0 WHEN event_type IN ('purchase', 'click') THEN 1 WHEN event_type = 'error' THEN -1 ELSE 0 END AS vote, kind,
  CASE WHEN kind = 'change' THEN {LANG_LIST}[slot % 4 + 1] END AS lang, CASE WHEN kind <> 'vote' THEN CASE WHEN slot >= 95 THEN 'site' ELSE 'page' END END AS scope FROM vk WHERE kind IS NOT NULL),
