@@ -1,4 +1,4 @@
 """All named queries: importing the modules registers them."""
 
-from . import web, whole  # noqa: F401
+from . import baselines, ledger, measures, web, whole  # noqa: F401
 from .catalog import ORACLES, QUERIES  # noqa: F401

@@ -1,5 +1,6 @@
 """Run registered queries and their SQL side by side: ``python tests/compare.py SF [NAME...]``."""
 
+import re
 import sys
 import time
 from pathlib import Path
@@ -47,7 +48,7 @@ if __name__ == "__main__":
 
     session = SparkSession.builder.master("local[8]").config("spark.sql.shuffle.partitions", "8").config("spark.driver.memory", "8g").config("spark.ui.enabled", "false").config("spark.sql.session.timeZone", "UTC").config("spark.ui.showConsoleProgress", "false").getOrCreate()
     session.sparkContext.setLogLevel("OFF")
-    for n in sys.argv[2:] or [x for x in entry.queries() if not x.startswith("op") and x != "pipeline"]:
+    for n in sys.argv[2:] or [x for x in entry.queries() if not re.match("op[0-9]", x) and x != "pipeline"]:
         began = time.time()
         try:
             said = compare(session, f"/root/testdata/{sys.argv[1]}", n)
