@@ -3,16 +3,18 @@
 from __future__ import annotations
 
 import atexit
-import tempfile
 import uuid
+from collections.abc import Iterator
 from contextlib import contextmanager
-from functools import lru_cache
-from urllib.parse import urlparse
 
 import numpy as np
+import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from ..sources.folders import base_folder, open_fs  # noqa: F401
+
 #: Words are maximal runs of anything but space, tab, line feed, vertical tab, form feed and carriage return.
 WORD_BREAK = "[\\x20\\x09-\\x0D]+"
 WORD_BREAK_CHARS = " \t\n\x0b\x0c\r"
@@ -20,21 +22,16 @@ WORD_BREAK_CHARS = " \t\n\x0b\x0c\r"
 _made: list[tuple[SparkSession, str]] = []
 
 
-@lru_cache(maxsize=1)
-def _own_folder() -> str:
-    return "file://" + tempfile.mkdtemp(prefix="langcorpus-")
-
-
 def shared_folder(spark: SparkSession) -> str:
     """The folder that the driver and all executors share: ``spark.checkpoint.dir`` of the session.
 
-    Only where that is unset (tests on one machine) a folder of this process is made.
+    Only where Spark runs on one machine and names none a folder of this process serves; on a cluster that is an error.
     """
-    return (spark.conf.get("spark.checkpoint.dir", None) or _own_folder()).rstrip("/")
+    return base_folder(spark)
 
 
 def new_folder(spark: SparkSession, name: str) -> str:
-    """A fresh path under the shared folder, removed when the driver's process ends."""
+    """A fresh path under the shared folder, removed when the driver's process ends if nobody removes it before."""
     if not _made:
         atexit.register(_remove_all)
     path = f"{shared_folder(spark)}/{name}-{uuid.uuid4().hex[:12]}"
@@ -42,12 +39,15 @@ def new_folder(spark: SparkSession, name: str) -> str:
     return path
 
 
+def _remove(spark: SparkSession, path: str) -> None:
+    where = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
+    where.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(where, True)
+
+
 def _remove_all() -> None:
     for spark, path in _made:
         try:
-            jvm = spark.sparkContext._jvm
-            where = jvm.org.apache.hadoop.fs.Path(path)
-            where.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(where, True)
+            _remove(spark, path)
         except Exception:  # the session may be gone at exit; a left-over folder harms nothing
             return
 
@@ -59,7 +59,16 @@ def staged(df: DataFrame, name: str, partition_by: str | None = None, codec: str
     writer = df.write.option("compression", codec)
     with shuffles_freed(spark):
         (writer.partitionBy(partition_by) if partition_by else writer).parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
+    out = spark.read.schema(df.schema).parquet(path)
+    out._staged_at = path
+    return out
+
+
+def discard(*stages: DataFrame) -> None:
+    """Remove the files of stages that nothing reads any more."""
+    for df in stages:
+        _remove(df.sparkSession, df._staged_at)
+        _made[:] = [x for x in _made if x[1] != df._staged_at]
 
 
 @contextmanager
@@ -104,10 +113,12 @@ def mix64(x: np.ndarray) -> np.ndarray:
     return x ^ (x >> np.uint64(31))
 
 
-def open_fs(uri: str):
-    """(pyarrow file system, path) for a URI or a plain local path."""
-    from pyarrow import fs
-
-    if not urlparse(uri).scheme:
-        return fs.LocalFileSystem(), uri
-    return fs.FileSystem.from_uri(uri)
+def text_slices(texts: pa.Array, most_rows: int = 500, most_bytes: int = 4 << 20) -> Iterator[tuple[int, int]]:
+    """(from, to) of runs of texts that are few and short together; a longer text is a run of its own."""
+    ends = np.cumsum(pc.fill_null(pc.binary_length(texts), 0).to_numpy(zero_copy_only=False).astype(np.int64))
+    lo, n = 0, len(texts)
+    while lo < n:
+        before = ends[lo - 1] if lo else 0
+        hi = min(lo + most_rows, max(lo + 1, int(np.searchsorted(ends, before + most_bytes, side="right"))))
+        yield lo, hi
+        lo = hi

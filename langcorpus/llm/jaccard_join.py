@@ -41,7 +41,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import mix64, staged
+from .common import discard, mix64, staged
 from .graph import components
 from .shingles import shingle_sets
 
@@ -245,26 +245,31 @@ def _leaves(n: int, num: int, den: int, every_link: bool):
 
 
 def _divide(n: int, num: int, den: int):
-    """Distances to a region's pivots: (region of the pivot, document, distance, text) inside the windows."""
+    """Distances to a region's pivots: (region of the pivot, document, distance, text) inside the windows.
+
+    Rows come sorted by region and part; in each the pivots come first, once, and then the documents.
+    """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        known: dict[str, tuple] = {}
+        now, names, own, known = None, [], [], None
         for batch in batches:
-            region, doc, text, pivots = (batch.column(i) for i in range(4))
+            region, salt, kind, doc, text = (batch.column(i) for i in range(5))
             sets = shingle_sets(text, n)
             out: list[list] = [[] for _ in range(5)]
-            for i, (r, x) in enumerate(zip(region.to_pylist(), doc.to_pylist(), strict=True)):
-                if r not in known:
-                    if len(known) > 16:
-                        known.clear()
-                    listed = pivots[i].as_py()
-                    own = shingle_sets(pa.array([p["text"] for p in listed], pa.string()), n)
+            for i, (r, part, k, x) in enumerate(zip(region.to_pylist(), salt.to_pylist(), kind.to_pylist(), doc.to_pylist(), strict=True)):
+                if (r, part) != now:
+                    now, names, own, known = (r, part), [], [], None
+                if k == 0:
+                    names.append(x)
+                    own.append(sets[i])
+                    continue
+                if known is None:
                     kinds = np.unique(np.concatenate(own))
                     inside = np.zeros((len(own), len(kinds)), bool)
-                    for k, s in enumerate(own):
-                        inside[k, np.searchsorted(kinds, s)] = True
-                    known[r] = ([p["doc_id"] for p in listed], kinds, inside, inside.sum(1))
-                names, kinds, inside, sizes = known[r]
+                    for at, s in enumerate(own):
+                        inside[at, np.searchsorted(kinds, s)] = True
+                    known = kinds, inside, inside.sum(1)
+                kinds, inside, sizes = known
                 s = sets[i]
                 at = np.minimum(np.searchsorted(kinds, s), len(kinds) - 1)
                 common = inside[:, at[kinds[at] == s]].sum(1)
@@ -283,7 +288,7 @@ def _divide(n: int, num: int, den: int):
 
 
 def _region_links(members: DataFrame, n: int, num: int, den: int, every_link: bool, leaf_docs: int) -> DataFrame:
-    """Links inside each region of ``members(region, doc_id, text)``."""
+    """Links inside each region of the stage ``members(region, doc_id, text)``, which is used up."""
     links, level, blocked = [], 0, None
     while True:
         sizes = members.groupBy("region").agg(F.count("*").alias("docs"), F.sum(F.octet_length("text")).alias("bytes"))
@@ -308,22 +313,24 @@ def _region_links(members: DataFrame, n: int, num: int, den: int, every_link: bo
         )
         first = Window.partitionBy("region").orderBy(F.pmod(F.col("h"), F.col("docs")), "h", "doc_id")
         chosen = ranked.withColumn("k", F.row_number().over(first)).filter(F.col("k") <= count).select("region", "doc_id")
-        pivots = (
-            rest.join(chosen, ["region", "doc_id"], "left_semi")
-            .groupBy("region")
-            .agg(F.collect_list(F.struct("doc_id", "text")).alias("pivots"))  # at most MOST_PIVOTS
-        )
-        divided = rest.select("region", "doc_id", "text").join(pivots, "region").mapInArrow(
-            _divide(n, num, den), "region string, doc_id bigint, d double, linked bigint, text string"
-        )
+        # A region is dealt in parts; its pivots (at most MOST_PIVOTS) go to each part once, not to each document.
+        parts = (F.col("docs") / leaf_docs).cast("int") + 1
+        given = rest.select("region", F.pmod(F.xxhash64("doc_id"), parts).cast("int").alias("salt"), F.lit(1).alias("kind"), "doc_id", "text")
+        pivots = rest.join(chosen, ["region", "doc_id"], "left_semi").withColumn("salt", F.explode(F.sequence(F.lit(0), parts - 1)))
+        given = given.union(pivots.select("region", "salt", F.lit(0).alias("kind"), "doc_id", "text"))
+        given = given.repartition("region", "salt").sortWithinPartitions("region", "salt", "kind", "doc_id")
+        divided = given.mapInArrow(_divide(n, num, den), "region string, doc_id bigint, d double, linked bigint, text string")
         divided = staged(divided, "divided")
-        links.append(divided.filter("linked is not null and linked <> doc_id").select(F.col("doc_id").alias("a"), F.col("linked").alias("b")))
+        discard(members)
+        links.append(staged(divided.filter("linked is not null and linked <> doc_id").select(F.col("doc_id").alias("a"), F.col("linked").alias("b")), "links"))
         if every_link:
-            members = divided.select("region", "doc_id", "text")
-            continue
-        outside = divided.filter("linked is null").groupBy("region").agg(F.min("d").alias("nearest"))
-        members = divided.join(outside, "region").filter(F.col("d") >= F.col("nearest") - F.lit(1 - num / den + EPS))
-        members = staged(members.select("region", "doc_id", "text"), "members")
+            members = staged(divided.select("region", "doc_id", "text"), "members")
+        else:
+            outside = divided.filter("linked is null").groupBy("region").agg(F.min("d").alias("nearest"))
+            members = divided.join(outside, "region").filter(F.col("d") >= F.col("nearest") - F.lit(1 - num / den + EPS))
+            members = staged(members.select("region", "doc_id", "text"), "members")
+        discard(divided)
+    discard(members)
     out = links[0]
     for x in links[1:]:
         out = out.union(x)
@@ -350,12 +357,15 @@ def _by_rare_shingles(members: DataFrame, n: int, num: int, den: int) -> DataFra
     """The members of each region, divided into the components of sharing a rare shingle; the others go, as they link
     with nothing.  Of its ``n`` shingles a set drops at most ``n - num * n / den`` in a linked one, so of that many and
     one more, the rarest first, it shares at least one; shingles of no other set come first and need not be listed."""
-    every = staged(members.select("doc_id", "text").mapInArrow(_explode(n), "doc_id bigint, n bigint, shingle bigint"), "shingles")
+    # Shingles are cut again for the join rather than stored: as a table they are larger than the texts.
+    every = members.select("doc_id", "text").mapInArrow(_explode(n), "doc_id bigint, n bigint, shingle bigint")
     often = every.groupBy("shingle").agg(F.count("*").alias("df")).filter("df > 1")
+    often = staged(often, "often")
     own = Window.partitionBy("doc_id", "n")
     shared = every.join(often, "shingle").withColumn("k", F.row_number().over(own.orderBy("df", "shingle"))).withColumn("s", F.count("*").over(own))
     first = F.col("n") - F.ceil(F.col("n") * num / den) + 1  # at least 1
     shared = staged(shared.filter(F.col("k") <= first - (F.col("n") - F.col("s"))).select("doc_id", "shingle"), "rare")
+    discard(often)
     lead = shared.groupBy("shingle").agg(F.min("doc_id").alias("b"))
     groups = components(shared.join(lead, "shingle").select(F.col("doc_id").alias("a"), "b"), "rare-groups")
     groups = groups.select(F.col("node").alias("doc_id"), F.col("component").cast("string").alias("group"))
@@ -392,17 +402,20 @@ def self_join(docs: DataFrame, n: int = 5, num: int = 80, den: int = 100, every_
     lead = rows.filter("name is not null").groupBy("name").agg(F.min("doc_id").alias("set_id"))
     documents = staged(rows.join(lead, "name", "left").select("doc_id", "n_shingles", "set_id"), "sets")
     stands = documents.filter("set_id is not null and doc_id is not null").groupBy("doc_id").agg(F.min("set_id").alias("set_id"))
-    met = met.filter("kind = 1").select("a", "b").distinct()
-    met = met.join(stands.select(F.col("doc_id").alias("a"), F.col("set_id").alias("x")), "a")
-    met = met.join(stands.select(F.col("doc_id").alias("b"), F.col("set_id").alias("y")), "b")
-    families = components(met.select(F.col("x").alias("a"), F.col("y").alias("b")), "families")
+    pairs = met.filter("kind = 1").select("a", "b").distinct()
+    pairs = pairs.join(stands.select(F.col("doc_id").alias("a"), F.col("set_id").alias("x")), "a")
+    pairs = pairs.join(stands.select(F.col("doc_id").alias("b"), F.col("set_id").alias("y")), "b")
+    families = components(pairs.select(F.col("x").alias("a"), F.col("y").alias("b")), "families")
+    discard(met)
     members = families.select(F.col("node").alias("doc_id"), F.col("component").cast("string").alias("region"))
     # Members grow with the documents, so they are not broadcast, however few they are here.
     members = staged(docs.join(members.hint("merge"), "doc_id").select("region", "doc_id", "text"), "members")
     large = staged(members.groupBy("region").agg(F.count("*").alias("docs")).filter(F.col("docs") > leaf_docs).select("region"), "large")
     if not large.isEmpty():
         rest = _by_rare_shingles(members.join(large, "region", "left_semi"), n, num, den)
-        members = staged(members.join(large, "region", "left_anti").unionByName(rest), "members")
+        fewer = staged(members.join(large, "region", "left_anti").unionByName(rest), "members")
+        discard(members)
+        members = fewer
     return documents, _region_links(members, n, num, den, every_link, leaf_docs)
 
 
@@ -418,11 +431,16 @@ def join_components(docs: DataFrame, n: int = 5, num: int = 80, den: int = 100,
 def keep_one(docs: DataFrame, n: int = 5, num: int = 80, den: int = 100) -> DataFrame:
     """The documents less all but the smallest doc_id of each group; all columns stay.
 
-    Rows without doc_id stay, and so do documents without words.  Of rows that repeat a doc_id one stays.
+    Rows without doc_id stay, and so do documents without words.  Of rows that repeat a doc_id one stays, the first by
+    its columns' text (columns of any type, under any name).
     """
     groups = join_components(docs, n, num, den)
-    drop = groups.filter("component_id <> doc_id").select("doc_id").distinct()
-    kept = docs.join(drop, "doc_id", "left_anti")
-    first = Window.partitionBy("doc_id").orderBy(*[F.col(c) for c in sorted(docs.columns) if c != "doc_id"])
-    kept = kept.withColumn("__copy", F.row_number().over(first))
-    return kept.filter("__copy = 1 or doc_id is null").drop("__copy")
+    drop = groups.filter("component_id <> doc_id").select("doc_id").distinct().withColumn("__drop", F.lit(True))
+    again = docs.groupBy("doc_id").agg(F.count("*").alias("__n")).filter("__n > 1 and doc_id is not null").drop("__n").withColumn("__again", F.lit(True))
+    known = staged(drop.join(again, "doc_id", "full"), "to-drop")
+    names = [f"`{c}`" for c in docs.columns]
+    left = docs.join(known, "doc_id", "left").filter("__drop is null")
+    once = left.filter("__again is null").select(*names)
+    first = Window.partitionBy("doc_id").orderBy(F.to_json(F.struct(*names)))
+    repeated = left.filter("__again").withColumn("__copy", F.row_number().over(first)).filter("__copy = 1").select(*names)
+    return once.unionByName(repeated)
