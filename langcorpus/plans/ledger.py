@@ -555,7 +555,7 @@ def o66_grouped_aggregate(spark, sf):
     return page_labels(spark, sf).groupBy("page_id").agg(registered.majority("lang").alias("lang"))
 
 
-def _whole_set(key, rows: pd.DataFrame) -> pd.DataFrame:
+def _whole_set(key: tuple, rows: pd.DataFrame) -> pd.DataFrame:
     held, cur, miss = set(), None, 0
     for x in rows.sort_values("i").lang:
         if x == "und":

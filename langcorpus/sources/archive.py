@@ -59,5 +59,7 @@ class ArchiveSource(DataSource):
 
 
 def read_archive(spark: SparkSession, folder: str) -> DataFrame:
+    """The archive as rows; the setting lets filters reach Python sources and may change in a running session."""
+    spark.conf.set("spark.sql.python.filterPushdown.enabled", "true")
     spark.dataSource.register(ArchiveSource)
     return spark.read.format("text_archive").option("path", folder).load()
