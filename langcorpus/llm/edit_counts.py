@@ -24,6 +24,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from .common import text_slices
 from .pieces import encoder
 
 LEAF = 192  # least characters in a leaf that others follow
@@ -157,8 +158,8 @@ def _count(path: str):
             return [len(x) // width for x in enc.encode(texts)] if texts else []
 
         for batch in batches:
-            for lo in range(0, batch.num_rows, 500):
-                doc_ids, texts, edits = (batch.column(i).slice(lo, 500) for i in range(3))
+            for lo, hi in text_slices(batch.column(1)):
+                doc_ids, texts, edits = (batch.column(i).slice(lo, hi - lo) for i in range(3))
                 texts = [t or "" for t in texts.to_pylist()]
                 cut = [leaves_of(t) for t in texts]
                 ahead = iter(encode([x for leaves in cut for x in leaves]))  # one call for the whole batch

@@ -28,6 +28,8 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 
+from .common import text_slices
+
 ROW = 64  # blocks in a row of the narrowest image, and the unit that payloads are padded to
 TALLEST = 65_535 // 8
 WIDEST = TALLEST // ROW * ROW
@@ -345,18 +347,18 @@ def feature(width: int, height: int, thumb: np.ndarray) -> str:
 
 def _to_media(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for batch in batches:
-        for lo in range(0, batch.num_rows, 200):
-            raw = [(t or "").encode() for t in batch.column(1).slice(lo, 200).to_pylist()]
+        for lo, hi in text_slices(batch.column(1), 200):
+            raw = [(t or "").encode() for t in batch.column(1).slice(lo, hi - lo).to_pylist()]
             media = [store(r + bytes(-len(r) % ROW or (ROW if not r else 0))) for r in raw]
             yield pa.RecordBatch.from_arrays(
-                [batch.column(0).slice(lo, 200), pa.array([len(r) for r in raw], pa.int64()), pa.array(media, pa.binary())], ["doc_id", "n_bytes", "media"]
+                [batch.column(0).slice(lo, hi - lo), pa.array([len(r) for r in raw], pa.int64()), pa.array(media, pa.binary())], ["doc_id", "n_bytes", "media"]
             )
 
 
 def _from_media(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for batch in batches:
-        for lo in range(0, batch.num_rows, 200):
-            media = batch.column(2).slice(lo, 200).to_pylist()
+        for lo, hi in text_slices(batch.column(2), 200, 8 << 20):
+            media = batch.column(2).slice(lo, hi - lo).to_pylist()
             read = thumbnails(media)
             payloads = [t.tobytes() for _, _, t in read]
             columns = [
@@ -367,7 +369,7 @@ def _from_media(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
                 pa.array([hashlib.sha256(m).hexdigest() for m in media]),
                 pa.array([feature(*r) for r in read]),
             ]
-            yield pa.RecordBatch.from_arrays([batch.column(i).slice(lo, 200) for i in (0, 1)] + columns, _FEATURES)
+            yield pa.RecordBatch.from_arrays([batch.column(i).slice(lo, hi - lo) for i in (0, 1)] + columns, _FEATURES)
 
 
 _FEATURES = ["doc_id", "n_bytes", "payload_bytes", "payload_sha256", "tail_crc32", "media_bytes", "media_sha256", "feature"]

@@ -11,8 +11,9 @@ pattern of few of them fills no sequence.  Pieces then find their place by their
 Nulls and empty texts are one piece of one token.  Repeated rows and repeated doc_ids are packed row by row.
 An empty table gives an empty result; other columns are ignored.
 
-At scale: text is read once; the shuffle carries one short row per piece.  Ranks within one length are counted
-per block of rows (a hash of the row), so a length that a third of all pieces share is no hot key.  The plan's
+At scale: text is read once; the shuffle carries one short row per piece.  A task ranks its own pieces of each length
+while it cuts them, and ranks of tasks follow each other by their counts, so nothing is sorted and a length that a
+third of all pieces share is no hot key.  The plan's
 size depends on the number of distinct lengths, not on the number of documents.
 """
 
@@ -29,30 +30,33 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import staged
+from .common import staged, text_slices
 from .pieces import encoder
 
-_PIECES = "doc_id bigint, piece int, start bigint, length bigint, ids_crc32 bigint, block int"
-BLOCKS = 512
+_PIECES = "doc_id bigint, piece int, start bigint, length bigint, ids_crc32 bigint, block int, within bigint"
 
 
 def _cut(path: str, end_id: int, size: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        from pyspark import TaskContext
+
         enc = encoder(path, drops_blanks=True)
         end = np.array([end_id], enc.dtype).tobytes()
+        block, seen = TaskContext.get().partitionId(), Counter()
         for batch in batches:
-            doc_ids, texts = batch.column(0).to_pylist(), batch.column(1).to_pylist()
-            for lo in range(0, len(texts), 500):
-                out: list[list] = [[] for _ in range(6)]
-                for doc_id, raw in zip(doc_ids[lo : lo + 500], enc.encode([x or "" for x in texts[lo : lo + 500]]), strict=True):
+            doc_ids, texts = batch.column(0), batch.column(1)
+            for lo, hi in text_slices(texts):
+                out: list[list] = [[] for _ in range(7)]
+                given = [x or "" for x in texts.slice(lo, hi - lo).to_pylist()]
+                for doc_id, raw in zip(doc_ids.slice(lo, hi - lo).to_pylist(), enc.encode(given), strict=True):
                     ids = np.frombuffer(raw + end, enc.dtype).astype("<u4")
                     for k, at in enumerate(range(0, len(ids), size)):
                         part = ids[at : at + size].tobytes()
-                        crc = zlib.crc32(part)
-                        block = zlib.crc32(repr((doc_id, k)).encode()) % BLOCKS
-                        for column, v in zip(out, (doc_id, k, at, len(part) // 4, crc, block), strict=True):
+                        n = len(part) // 4
+                        for column, v in zip(out, (doc_id, k, at, n, zlib.crc32(part), block, seen[n]), strict=True):
                             column.append(v)
-                types = [pa.int64(), pa.int32(), *[pa.int64()] * 3, pa.int32()]
+                        seen[n] += 1
+                types = [pa.int64(), pa.int32(), *[pa.int64()] * 3, pa.int32(), pa.int64()]
                 yield pa.RecordBatch.from_arrays(
                     [pa.array(v, t) for v, t in zip(out, types, strict=True)], [x.split()[0] for x in _PIECES.split(", ")]
                 )
@@ -61,7 +65,7 @@ def _cut(path: str, end_id: int, size: int):
 
 
 def cut_documents(docs: DataFrame, tokenizer_path: str, end_id: int = 1, size: int = 4096) -> DataFrame:
-    """doc_id, piece, start, length, ids_crc32 of every piece, with its block for ranking."""
+    """doc_id, piece, start, length, ids_crc32 of every piece, with its task and its rank there among equal lengths."""
     return docs.select("doc_id", "text").mapInArrow(_cut(tokenizer_path, end_id, size), _PIECES)
 
 
@@ -284,11 +288,8 @@ def pack(pieces: DataFrame, size: int = 4096) -> DataFrame:
     arrays = {k: tuple(np.array(x, np.int64) for x in zip(*v, strict=True)) for k, v in slots(plan(by_length, size)).items()}
     before = Window.partitionBy("length").orderBy("block").rowsBetween(Window.unboundedPreceding, -1)
     ahead = counts.select("length", "block", F.coalesce(F.sum("n").over(before), F.lit(0)).alias("ahead"))
-    within = Window.partitionBy("length", "block").orderBy("doc_id", "piece", "ids_crc32", "start")
-    ranked = (
-        pieces.withColumn("within", F.row_number().over(within) - 1)
-        .join(ahead, ["length", "block"])
-        .select("doc_id", "piece", "start", "length", "ids_crc32", (F.col("within") + F.col("ahead")).alias("rank"))
+    ranked = pieces.join(ahead, ["length", "block"]).select(
+        "doc_id", "piece", "start", "length", "ids_crc32", (F.col("within") + F.col("ahead")).alias("rank")
     )
     return ranked.mapInArrow(
         _place(arrays),

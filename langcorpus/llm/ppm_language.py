@@ -14,7 +14,8 @@ trained on; without any training text every answer is ``und``.  Repeated rows ar
 gives an empty result; other columns are ignored.
 
 Training is the one bounded sample here: per language at most ``TRAIN_DOCS`` documents and ``TRAIN_CHARS``
-characters, first by a hash of doc_id; the number of languages is whatever the labels hold.  Scoring covers every
+characters, first by a hash of doc_id; more than ``MOST_LANGUAGES`` languages raise an error.  What is coded are the
+letters of a text, word by word; digits, marks and white space are not, as they are alike in all languages.  Scoring covers every
 whole text in one scan without a shuffle; the model is shipped once per executor and its size is checked.
 """
 
@@ -29,8 +30,11 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
+from pyspark.sql.types import StructType
 
-ORDER, TRAIN_DOCS, TRAIN_CHARS, MOST_MODEL_BYTES = 4, 400, 600_000, 512 << 20
+from .common import text_slices
+
+ORDER, TRAIN_DOCS, TRAIN_CHARS, MOST_LANGUAGES, MOST_MODEL_BYTES = 4, 400, 600_000, 1000, 512 << 20
 UNKNOWN = "und"
 
 
@@ -156,6 +160,12 @@ def training_texts(docs: DataFrame, docs_each: int = TRAIN_DOCS, chars_each: int
     """The bounded sample: whole texts per language, in the order of a hash of doc_id, while the bounds last."""
     may = docs.select("doc_id", "text", "lang").filter("lang is not null and text is not null and not (crc32(cast(doc_id as string)) % 4 <=> 2)")
     key = may.select("doc_id", "lang", F.length("text").alias("n"), F.xxhash64("doc_id").alias("h")).filter("n > 0")
+    # Of a frequent language only rows whose hash is low enough are ranked, four times as many as are wanted.
+    sizes = key.groupBy("lang").agg(F.count("*").alias("all"))
+    if sizes.count() > MOST_LANGUAGES:
+        raise ValueError(f"more than {MOST_LANGUAGES} languages; train models for fewer")
+    low = F.pmod(F.col("h"), F.lit(1 << 32)) * F.col("all") < F.lit(float(1 << 32)) * 4 * docs_each
+    key = key.join(F.broadcast(sizes), "lang").filter(low).drop("all")
     first = Window.partitionBy("lang").orderBy("h", "doc_id")
     chosen = key.withColumn("k", F.row_number().over(first)).filter(F.col("k") <= docs_each)
     ahead = first.rowsBetween(Window.unboundedPreceding, -1)
@@ -178,8 +188,8 @@ def _predict(shipped):
             _scorers[shipped.value[0]] = Scorer(shipped.value[1])
         scorer = _scorers[shipped.value[0]]
         for batch in batches:
-            for lo in range(0, batch.num_rows, 500):
-                part = batch.slice(lo, 500)
+            for lo, hi in text_slices(batch.column("__text")):
+                part = batch.slice(lo, hi - lo)
                 found = scorer.score(part.column("__text").to_pylist())
                 columns = [c for n, c in zip(part.schema.names, part.columns, strict=True) if n != "__text"]
                 names = [n for n in part.schema.names if n != "__text"]
@@ -201,8 +211,8 @@ def predict(docs: DataFrame, model: Model, *columns: str) -> DataFrame:
 
     shipped = docs.sparkSession.sparkContext.broadcast((os.urandom(8), model))
     given = docs.select(*columns, F.col("text").alias("__text"))
-    kinds = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in docs.select(*columns).schema)
-    return given.mapInArrow(_predict(shipped), f"{kinds}, lang_pred string, score double, bits double")
+    schema = StructType([*docs.select(*columns).schema.fields]).add("lang_pred", "string").add("score", "double").add("bits", "double")
+    return given.mapInArrow(_predict(shipped), schema)
 
 
 def identify(docs: DataFrame) -> DataFrame:
@@ -214,7 +224,7 @@ def identify(docs: DataFrame) -> DataFrame:
 
 def keep(docs: DataFrame, least_score: float = 0.3, most_bits: float = 7.5) -> DataFrame:
     """The documents whose language is known: not ``und``, not as good as noise in every language; all columns stay."""
-    own = docs.select(F.struct(*docs.columns).alias("row"), F.col("text"))
+    own = docs.select(F.struct(*[f"`{c}`" for c in docs.columns]).alias("row"), F.col("text"))
     found = predict(own, train(training_texts(docs)), "row")
     ok = (F.col("lang_pred") != UNKNOWN) & (F.col("score") >= least_score) & (F.col("bits") <= most_bits)
     return found.filter(ok).select("row.*")

@@ -28,7 +28,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import mix64, new_folder
+from .common import mix64, new_folder, text_slices
 from .pieces import encoder
 
 WINDOW, LEAST, MOST, CUT_BITS = 16, 64, 1024, 8
@@ -106,16 +106,15 @@ def _encode(path: str, end_id: int):
         end = np.array([end_id], enc.dtype).tobytes()
         sent: set[bytes] = set()
         for batch in batches:
-            doc_ids, texts = batch.column(0).to_pylist(), batch.column(1).to_pylist()
-            for lo in range(0, len(texts), 500):
+            for lo, hi in text_slices(batch.column(1)):
                 rows: dict[str, list] = {k: [] for k in "key kind doc_id n_tokens root digests lengths ids".split()}
 
                 def put(*values, rows=rows):
                     for column, v in zip(rows.values(), values, strict=True):
                         column.append(v)
 
-                part = [x or "" for x in texts[lo : lo + 500]]
-                for doc_id, raw in zip(doc_ids[lo : lo + 500], enc.encode(part), strict=True):
+                part = [x or "" for x in batch.column(1).slice(lo, hi - lo).to_pylist()]
+                for doc_id, raw in zip(batch.column(0).slice(lo, hi - lo).to_pylist(), enc.encode(part), strict=True):
                     ids = np.frombuffer(raw + end, enc.dtype)
                     ends = cut_points(ids)
                     stream, leaves, at = ids.tobytes(), [], 0
@@ -165,7 +164,10 @@ def write_store(docs: DataFrame, tokenizer_path: str, end_id: int, folder: str |
     folder = folder or new_folder(spark, "token-store")
     sent = docs.select("doc_id", "text").mapInArrow(_encode(tokenizer_path, end_id), _SENT_SCHEMA)
     first = Window.partitionBy("key", "kind").orderBy("doc_id")
-    sent = sent.withColumn("copy", F.row_number().over(first)).filter("copy = 1 or kind = 0").drop("copy", "key")
+    sent = sent.withColumn("copy", F.row_number().over(first)).filter("copy = 1 or kind = 0").drop("copy")
+    sent = sent.withColumn("key", F.when(F.col("kind") == 1, F.col("key")))  # documents have no address of their own
+    meta = [(encoder(tokenizer_path).dtype, end_id, tokenizer_path.rsplit("/", 1)[-1])]
+    spark.createDataFrame(meta, "dtype string, end_id int, tokenizer string").coalesce(1).write.parquet(f"{folder}/meta")
     sent.write.option("compression", "zstd").partitionBy("kind").parquet(f"{folder}/sent")
     # The chunk half stays where it was written; recipes are small and are rewritten in doc_id order.
     recipes = _sent(spark, folder, 0).select("doc_id", "n_tokens", "root", "digests", "lengths")
@@ -180,18 +182,20 @@ def write_store(docs: DataFrame, tokenizer_path: str, end_id: int, folder: str |
 
 
 def _sent(spark, folder: str, kind: int) -> DataFrame:
-    schema = _SENT_SCHEMA.replace("key binary, ", "")
-    return spark.read.schema(schema).parquet(f"{folder}/sent").filter(F.col("kind") == kind)
+    return spark.read.schema(_SENT_SCHEMA).parquet(f"{folder}/sent").filter(F.col("kind") == kind)
 
 
 def _check_chunks(dtype: str):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
-            raws = b.column(0).to_pylist()
+            raws = b.column(1).to_pylist()
             ids = [np.frombuffer(x, dtype) for x in raws]
+            names = [digest(x) for x in raws]
+            if names != b.column(0).to_pylist():
+                raise ValueError("a stored chunk does not match its digest")
             yield pa.RecordBatch.from_arrays(
                 [
-                    pa.array([digest(x) for x in raws], pa.binary()),
+                    pa.array(names, pa.binary()),
                     pa.array([len(x) for x in ids], pa.int64()),
                     pa.array([zlib.crc32(x.astype("<u4").tobytes()) for x in ids], pa.int64()),
                 ],
@@ -244,13 +248,37 @@ def shift_crc(crc: np.ndarray, n_bytes: np.ndarray) -> np.ndarray:
     return crc
 
 
-def read_store(spark, folder: str, dtype: str = "<u2") -> DataFrame:
+def store_meta(spark, folder: str):
+    """The row (dtype, end_id, tokenizer) that says how the store's ids are written."""
+    return spark.read.schema("dtype string, end_id int, tokenizer string").parquet(f"{folder}/meta").first()
+
+
+def read_ids(spark, folder: str) -> DataFrame:
+    """(part, pos, doc_id, ids): the ids of every document, put together from its chunks; a document is one row."""
+    dtype = store_meta(spark, folder).dtype
+    recipes = spark.read.schema(_RECIPE_SCHEMA).parquet(f"{folder}/recipes")
+    used = recipes.select("part", "pos", "root", "digests", "lengths").mapInArrow(_open_recipes, "part int, pos bigint, digest binary, size bigint, after bigint")
+    chunks = _sent(spark, folder, 1).select(F.col("key").alias("digest"), "ids")
+    parts = F.array_sort(F.collect_list(F.struct((-F.col("after")).alias("at"), "ids")))
+    whole = used.join(chunks, "digest").groupBy("part", "pos").agg(parts.alias("chunks"))
+
+    @F.pandas_udf("array<bigint>")
+    def joined(chunks):  # type: ignore[no-untyped-def]
+        import pandas as pd
+
+        return pd.Series([np.frombuffer(b"".join(c["ids"] for c in row), dtype).astype(np.int64) for row in chunks])
+
+    return recipes.select("part", "pos", "doc_id").join(whole, ["part", "pos"]).select("part", "pos", "doc_id", joined("chunks").alias("ids"))
+
+
+def read_store(spark, folder: str) -> DataFrame:
     """doc_id, start, n_tokens, ids_crc32, n_chunks, root of every document, all from the stored files.
 
-    Every chunk's digest is computed from its stored bytes, every recipe's root from its digests; a chunk that
-    is missing or of another length raises an error.
+    Every chunk's digest is computed from its stored bytes and compared with its address, every recipe's root from its
+    digests; a chunk that is damaged, missing or of another length raises an error.
     """
-    chunks = _sent(spark, folder, 1).select("ids").mapInArrow(_check_chunks(dtype), "digest binary, n bigint, crc bigint")
+    dtype = store_meta(spark, folder).dtype
+    chunks = _sent(spark, folder, 1).select("key", "ids").mapInArrow(_check_chunks(dtype), "digest binary, n bigint, crc bigint")
     recipes = spark.read.schema(_RECIPE_SCHEMA).parquet(f"{folder}/recipes")
 
     @F.pandas_udf("bigint")

@@ -6,7 +6,8 @@ file: the numbers of rules, path lengths and host depths, the path lengths and d
 the offsets of the rule strings, the strings and a verdict byte each.
 Workers map the file into memory (file systems that cannot be mapped are read once per worker), probe the digest of
 each candidate string of a URL, and compare the stored string with the candidate, so that equal digests of
-different strings cannot decide.  Where no rule fits, a second such list of whole domains blocks; the rest is allowed.
+different strings cannot decide.  Where no rule fits, a second such list, of whole domains that the user gives, blocks; the
+rest is allowed.
 
 Host: after the first ``://`` up to ``/``, ``?``, ``#`` or the end, A-Z lower-cased; path: from there to ``?``, ``#`` or
 the end.  A null URL or one without ``://`` has neither.  Repeated rows are judged alike; an empty table gives an
@@ -18,7 +19,7 @@ machine's workers, and a URL costs a binary search per host suffix and prefix le
 
 from __future__ import annotations
 
-from collections.abc import Iterator
+from collections.abc import Iterable, Iterator
 
 import numpy as np
 import pyarrow as pa
@@ -30,8 +31,7 @@ from .common import new_folder, open_fs
 
 BLOCK, ALLOW = 0, 1
 _VERDICTS = np.array(["block", "allow"])
-#: The rules of the query, and whole domains of advertising and spam for where none of them fits.
-HOSTS = ["casino-win.example.com", "ads-track.example.com", "free-bets.example.com", "spam-farm.example.com", "cheap-pills.example.com", "adult-x.example.net"]
+#: The rules of the query.
 RULES = [("net", "/", BLOCK), ("example.net", "/en/", ALLOW), ("example.com", "/de/", BLOCK), ("org", "/fr/", ALLOW)]
 
 
@@ -137,8 +137,11 @@ def judge_urls(rules: DigestList, urls: list[str | None], hosts: DigestList | No
 _lists: dict[str, DigestList] = {}
 
 
-def judge(pages: DataFrame, rules: list[tuple[str, str, int]] = RULES, hosts: list[str] = HOSTS) -> DataFrame:
-    """page_id, host, path, rule, verdict for every row of ``pages(page_id, url)``."""
+def judge(pages: DataFrame, rules: list[tuple[str, str, int]] = RULES, hosts: Iterable[str] = ()) -> DataFrame:
+    """page_id, host, path, rule, verdict for every row of ``pages(page_id, url)``.
+
+    ``hosts`` are whole domains that are blocked where no rule fits, from whatever list the user keeps.
+    """
     files = (write_list(pages.sparkSession, rules), write_list(pages.sparkSession, [(h, "", BLOCK) for h in hosts]))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:

@@ -1,7 +1,8 @@
 """WARC records in ZIP packages, read back by range without extraction.
 
 Writing: each task packs its pages into ZIP files with two *stored* (uncompressed) members: ``archive/data.warc.gz``,
-one gzip member per WARC record, and ``indexes/index.cdx``, a line per record with its place in the first member.
+one gzip member per WARC record, and ``indexes/index.cdx``, a sorted line per record (address key, time, JSON with digest,
+length and offset) in the form that other replay tools read.
 Packages and members beyond 4 GB and more than 65,534 members get ZIP64 structures.  Of records with equal payloads
 of at least ``least`` bytes the one with the smallest page_id is a response and the others are revisits that refer to
 it and carry no payload; smaller payloads are always responses.
@@ -24,6 +25,7 @@ from __future__ import annotations
 
 import hashlib
 import io
+import json
 import struct
 import uuid
 import zlib
@@ -147,11 +149,23 @@ class ZipReader:
 # --- WARC ----------------------------------------------------------------------------------------------------------
 
 
+def record_id(page_id, digest: str) -> str:
+    return f"<urn:uuid:{uuid.UUID(hashlib.md5(f'{page_id}|{digest}'.encode()).hexdigest())}>"
+
+
+def surt(url: str | None) -> str:
+    """An address in the order that indexes are sorted by: the host's labels from the right, then the rest."""
+    if not url or "://" not in url:
+        return "-"
+    host, slash, rest = url.split("://", 1)[1].partition("/")
+    return (",".join(reversed(host.lower().split("."))) + ")" + slash + rest).replace(" ", "%20").replace("\r", "%0D").replace("\n", "%0A")
+
+
 def warc_record(page_id, url: str | None, payload: bytes, digest: str, refers_to: int | None, revisit: bool) -> bytes:
     lines = [
         "WARC/1.1",
         f"WARC-Type: {'revisit' if revisit else 'response'}",
-        f"WARC-Record-ID: <urn:uuid:{uuid.UUID(hashlib.md5(f'{page_id}|{digest}'.encode()).hexdigest())}>",
+        f"WARC-Record-ID: {record_id(page_id, digest)}",
         "WARC-Date: 2024-01-01T00:00:00Z",
         f"WARC-Payload-Digest: sha256:{digest}",
         f"X-Page-Id: {'' if page_id is None else page_id}",
@@ -161,6 +175,8 @@ def warc_record(page_id, url: str | None, payload: bytes, digest: str, refers_to
         lines.append("WARC-Target-URI: " + url.replace("\r", "%0D").replace("\n", "%0A"))
     if revisit:
         lines.append("WARC-Profile: http://netpreserve.org/warc/1.1/revisit/identical-payload-digest")
+        lines.append(f"WARC-Refers-To: {record_id(refers_to, digest)}")
+        lines.append("WARC-Refers-To-Date: 2024-01-01T00:00:00Z")
         lines.append(f"X-Refers-To: {refers_to}")
     http = b"HTTP/1.1 200 OK\r\nContent-Type: text/html; charset=utf-8\r\n\r\n"
     block = http + (b"" if revisit else payload)
@@ -195,7 +211,7 @@ def _pack(folder: str, roll: int, zip64: bool):
             with fs.open_output_stream(f"{base}/{name}") as f:
                 z = ZipWriter(f, zip64)
                 z.add(DATA, data.getvalue())
-                z.add(INDEX, "".join(index).encode())
+                z.add(INDEX, "".join(sorted(index)).encode())
                 z.close()
             return pa.RecordBatch.from_arrays([pa.array([f"{folder}/{name}"]), pa.array([n], pa.int64())], ["package", "records"])
 
@@ -204,7 +220,8 @@ def _pack(folder: str, roll: int, zip64: bool):
                 payload = (html or "").encode()
                 revisit = lead is not None and lead != page_id
                 packed = _gzip(warc_record(page_id, url, payload, digest, lead, revisit))
-                index.append(f"{digest} {data.tell()} {len(packed)}\n")
+                line = {"url": url, "mime": "warc/revisit" if revisit else "text/html", "status": "200", "digest": f"sha256:{digest}", "length": str(len(packed)), "offset": str(data.tell()), "filename": "data.warc.gz"}
+                index.append(f"{surt(url)} 20240101000000 {json.dumps(line)}\n")
                 data.write(packed)
                 n += 1
                 if data.tell() >= roll:
@@ -239,7 +256,8 @@ def _unpack(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
                 for lo in range(0, len(lines), 500):
                     out: list[list] = [[] for _ in range(5)]
                     for line in lines[lo : lo + 500]:
-                        digest, offset, n = line.split()
+                        entry = json.loads(line.split(" ", 2)[2])
+                        digest, offset, n = entry["digest"].removeprefix("sha256:"), entry["offset"], entry["length"]
                         headers, payload = parse_warc(zlib.decompress(f.read_at(int(n), start + int(offset)), 31))
                         kind = headers["WARC-Type"]
                         if headers["WARC-Payload-Digest"] != f"sha256:{digest}" or kind == "response" and hashlib.sha256(payload).hexdigest() != digest:

@@ -10,9 +10,11 @@ from collections import Counter, defaultdict
 import numpy as np
 import pyarrow as pa
 import pytest
+from pyspark.sql import functions as F
 from tokenizers import Tokenizer
 
 from langcorpus.llm import (
+    common,
     edit_counts,
     jaccard_join,
     jpeg_media,
@@ -106,6 +108,18 @@ def test_chunks_survive_edits_and_damage_is_seen(spark, docs, tmp_path):
 
     edited = np.concatenate([ids[:7000], [1, 2, 3], ids[7001:]]).astype("<u2")
     assert len(chunks(ids) & chunks(edited)) > 0.8 * len(chunks(ids))
+    folder = token_store.write_store(docs, queries.BYTE_BPE, 2, f"file://{tmp_path}/store")
+    assert token_store.store_meta(spark, folder).asDict() == {"dtype": "<u2", "end_id": 2, "tokenizer": "byte_bpe_50k.json"}
+    whole = Tokenizer.from_file(queries.BYTE_BPE)
+    for r in token_store.read_ids(spark, folder).join(docs.select("doc_id", "text"), "doc_id").limit(40).collect():
+        assert r.ids == whole.encode(r.text or "", add_special_tokens=False).ids + [2]
+    sent = spark.read.parquet(f"{folder}/sent")
+    bad = sent.withColumn("ids", F.when((F.col("kind") == 1) & (F.col("key") == sent.filter("kind = 1").first().key), F.unhex(F.lit("0000"))).otherwise(F.col("ids")))
+    bad.write.partitionBy("kind").parquet(f"{folder}/bad")
+    (tmp_path / "store" / "sent").rename(tmp_path / "store" / "good")
+    (tmp_path / "store" / "bad").rename(tmp_path / "store" / "sent")
+    with pytest.raises(Exception, match="does not match its digest"):
+        token_store.read_store(spark, folder).collect()
     with pytest.raises(ValueError, match="Merkle"):
         batch = pa.RecordBatch.from_pydict({"part": [0], "pos": [0], "root": [b"x"], "digests": [b"0" * 16], "lengths": [b"\1\0\0\0"]})
         list(token_store._open_recipes(iter([batch])))
@@ -215,6 +229,9 @@ def test_jaccard_edges(spark, odd_docs):
     assert kept.columns == odd_docs.columns
     assert {r.doc_id for r in kept.collect()} == {r.doc_id for r in odd_docs.collect()} - {21}
     assert jaccard_join.join_components(odd_docs.limit(0)).count() == 0
+    named = odd_docs.limit(3).selectExpr("doc_id", "text", "lang", "map('k', n) as `a.map`", "lang as `x.y`")
+    for keep in (jaccard_join.keep_one, ppm_language.keep):  # columns of any type and name
+        assert keep(named).columns == named.columns and keep(named).count() <= 3
 
 
 def test_linked_sets_share_a_cell():
@@ -500,7 +517,7 @@ def _judged(url):
     if fits:
         h, p, v = max(fits, key=lambda x: (len(x[0] + x[1]), len(x[0])))
         return host, path, h + p, ("block", "allow")[v]
-    spam = any(host == h or host.endswith("." + h) for h in url_filter.HOSTS)
+    spam = any(host == h or host.endswith("." + h) for h in queries.BLOCKED_HOSTS)
     return host, path, None, "block" if spam else "allow"
 
 
@@ -510,13 +527,13 @@ def test_url_filter_equals_brute_force(spark):
             "http://m.ads-track.example.com", "http://net:80/", "http://é.net/é", "http://u@net/", "http://.net/", "http://example.com./de/"]
     rows = [(i, u, "x") for i, u in enumerate(urls)] + [(None, "http://a.net/", "x"), (4, "http://NET/", "x")]
     given = spark.createDataFrame(rows, "page_id bigint, url string, host string")
-    got = Counter(tuple(r) for r in url_filter.judge(given).collect())
+    got = Counter(tuple(r) for r in url_filter.judge(given, hosts=queries.BLOCKED_HOSTS).collect())
     assert got == Counter((i, *_judged(u)) for i, u, _ in rows)
     pages = spark.read.parquet(f"{SF}/pages.parquet")
     want = {(r.page_id, *_judged(r.url)) for r in pages.collect()}
     assert {tuple(r) for r in queries.op9_url_filter(spark, SF).collect()} == want
     assert url_filter.judge(given.limit(0)).count() == 0
-    assert url_filter.judge(given, [], []).filter("rule is not null or verdict <> 'allow'").count() == 0
+    assert url_filter.judge(given, []).filter("rule is not null or verdict <> 'allow'").count() == 0
 
 
 def test_url_digest_collisions_are_confirmed(spark, monkeypatch):
@@ -588,8 +605,6 @@ def test_mix_edges(spark, odd_docs):
 def test_apportionment_equals_highest_quotients(spark, seats):
     import heapq
 
-    from pyspark.sql import functions as F
-
     weights = [3.0, 0.0, 17.5, 17.5, 250.0, 1.0, 88.0, 0.2]
     frame = spark.createDataFrame(list(enumerate(weights)), "party int, w double").withColumn("seats", F.lit(seats))
     got = {r.party: r.quota for r in source_mix.apportion(frame, [], [F.col("party")], "w", "seats").collect()}
@@ -621,3 +636,18 @@ def test_pipeline_stages(spark):
     rows = corpus_pipeline.run(spark, SF).collect()
     mixed = Counter(r.doc_id for r in given.collect())
     assert Counter(r.doc_id for r in rows if r.piece == 0) == mixed
+
+
+@pytest.mark.parametrize("name", ["op4_zip_warc", "op6_quality_rules", "op9_url_filter", "op10_source_mix"])
+def test_query_equals_its_sql(spark, name):
+    from ..compare import compare
+
+    assert compare(spark, SF, name) is None
+
+
+def test_text_slices_are_bounded():
+    texts = pa.array(["x" * 10, None, "y" * 100, "", "z" * 30, "w"])
+    found = list(common.text_slices(texts, 2, 40))
+    assert found[0][0] == 0 and found[-1][1] == 6 and all(a[1] == b[0] for a, b in zip(found, found[1:]))
+    assert all(hi - lo == 1 or (hi - lo <= 2 and sum(len(t or "") for t in texts.slice(lo, hi - lo).to_pylist()) <= 40) for lo, hi in found)
+    assert list(common.text_slices(texts.slice(0, 0))) == []
