@@ -107,7 +107,7 @@ _PDOCS = " UNION ALL ".join(f"SELECT lang || '{s}' AS lang, translate(lower(text
 _PSEG = " UNION ALL ".join(f"SELECT lang || '{s}' AS lang, k, translate(lower(substr(text, 1, 200)), '{ALPHABET}', '{_turned(s)}') AS seg FROM pool WHERE k <= 3" for s in range(SHIFTS))
 
 
-@query(with_(POOLED, f"pdocs AS ({_PDOCS})", O.model((1, 2, 3), "true", PSEUDO, "pdocs"), f"seg AS ({_PSEG})", "sg AS (SELECT k, seg, row_number() OVER (PARTITION BY k ORDER BY lang) AS j FROM seg)", "junk AS MATERIALIZED (SELECT k, n, string_agg(seg, ' ' ORDER BY j) AS text FROM sg, (SELECT unnest(range(1, 17)) AS n) WHERE j <= n GROUP BY k, n HAVING count(*) = n)", O.unit_sets("jk", "junk", "k, n", threshold=0, languages=PSEUDO), select="SELECT k, n, len(langs) AS n_langs, len(langs) > 9 AS rejected FROM jk_set"))
+@query(with_(POOLED, f"pdocs AS ({_PDOCS})", O.model((1, 2, 3), "true", PSEUDO, "pdocs"), f"seg AS ({_PSEG})", "sg AS (SELECT k, seg, row_number() OVER (PARTITION BY k ORDER BY lang) AS j FROM seg)", "junk AS MATERIALIZED (SELECT k, put, string_agg(seg, ' ' ORDER BY j) AS text FROM sg, (SELECT unnest(range(1, 17)) AS put) WHERE j <= put GROUP BY k, put HAVING count(*) = put)", O.unit_sets("jk", "junk", "k, put", threshold=0, languages=PSEUDO), select="SELECT k, put, len(langs) AS n_langs, len(langs) > 9 AS rejected FROM jk_set"))
 def junk_rule_many(spark, sf):
     """The rule on more than nine languages, on texts of 1 to 16 made-up ones."""
     trained, segs = None, None
@@ -119,11 +119,11 @@ def junk_rule_many(spark, sf):
     path = shared_folder(spark, "pseudo-models")
     I.save_models(I.train_models(trained, languages=PSEUDO), path)
     ordered = segs.groupBy("k").agg(F.array_sort(F.collect_list(F.struct("lang", "seg"))).alias("all"))  # 16 segments at most
-    texts = ordered.select("k", F.explode(F.sequence(F.lit(1), F.size("all"))).alias("n"), "all")
-    texts = texts.select("k", F.col("n").cast("bigint").alias("n"), F.concat_ws(" ", F.transform(F.slice("all", 1, F.col("n")), lambda x: x["seg"])).alias("text"))
-    sets = langset.unit_sets(texts, ["k", "n"], I.load_models(spark, path, PSEUDO), "text", threshold=0)
+    texts = ordered.select("k", F.explode(F.sequence(F.lit(1), F.size("all"))).alias("put"), "all")
+    texts = texts.select("k", F.col("put").cast("bigint").alias("put"), F.concat_ws(" ", F.transform(F.slice("all", 1, F.col("put")), lambda x: x["seg"])).alias("text"))
+    sets = langset.unit_sets(texts, ["k", "put"], I.load_models(spark, path, PSEUDO), "text", threshold=0)
     n = F.size("langs")
-    return sets.select("k", "n", n.cast("bigint").alias("n_langs"), (n > 9).alias("rejected"))
+    return sets.select("k", "put", n.cast("bigint").alias("n_langs"), (n > 9).alias("rejected"))
 
 
 @query(with_(O.model(), TEST, O.identified("doc_id"), select="SELECT CAST(g AS INT) AS languages, count(*) AS texts, CAST(sum(units) AS BIGINT) AS tokens, CAST(sum(units) * g AS BIGINT) AS scored, count(*) FILTER (list_filter(r, lambda x: list_contains(['de', 'en', 'es', 'fr'][:g], x.l))[1].l = d.lang) AS right_answers FROM ident JOIN documents d USING (doc_id), (SELECT unnest(range(1, 5)) AS g) WHERE units > 0 GROUP BY g"))
