@@ -8,13 +8,19 @@ from pyspark.sql import functions as F
 from .common import discard, staged
 
 
+def _dealt_anew(minima: DataFrame) -> DataFrame:
+    """One row per node, whose join then has an exchange on either side: only such joins does adaptive execution split
+    where a node has a third of all edges."""
+    return minima.select(F.col("a").bitwiseXOR(F.lit(0)).alias("a"), "m")
+
+
 def components(edges: DataFrame, name: str = "components") -> DataFrame:
     """(node, component) for every node of ``edges(a, b)``; the component is its smallest node.
 
     Every round hangs each node's larger neighbours on its smallest one, then each node and its smaller
-    neighbours on the smallest.  Both need one minimum per node, pre-aggregated and written on its own, and a join of
-    stored tables by node: so adaptive execution can split a node that a third of all edges meet in.  Rounds grow
-    with the logarithm of the longest path; what a round has used up is removed.
+    neighbours on the smallest.  Both need one minimum per node, pre-aggregated, and a join by node.  Rounds grow with
+    the logarithm of the longest path; each is written to the shared folder, which bounds the lineage, and the one
+    before it is removed.
     """
     now = edges.select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).filter("a <> b").distinct()
     now, seen = staged(now, name), None
@@ -24,13 +30,12 @@ def components(edges: DataFrame, name: str = "components") -> DataFrame:
             break
         seen = mark
         both = now.union(now.select("b", "a"))
-        low = staged(both.groupBy("a").agg(F.min("b").alias("m")).select("a", F.least("a", "m").alias("m")), name)
+        low = _dealt_anew(both.groupBy("a").agg(F.min("b").alias("m"))).select("a", F.least("a", "m").alias("m"))
         large = both.join(low, "a").filter("b > a").select(F.col("b").alias("a"), F.col("m").alias("b")).distinct()
-        large = staged(large, name)
-        discard(low, now)
-        low = staged(large.groupBy("a").agg(F.min("b").alias("m")), name)
-        small = large.join(low, "a").select(F.col("b").alias("a"), F.col("m").alias("b")).filter("a <> b")
-        now = staged(small.union(low.select("a", F.col("m").alias("b"))).distinct(), name)
-        discard(low, large)
+        low = large.groupBy("a").agg(F.min("b").alias("m"))
+        small = large.join(_dealt_anew(low), "a").select(F.col("b").alias("a"), F.col("m").alias("b")).filter("a <> b")
+        fewer = staged(small.union(low.select("a", F.col("m").alias("b"))).distinct(), name)
+        discard(now)
+        now = fewer
     stars = now.select(F.col("a").alias("node"), F.col("b").alias("component"))
     return stars.union(now.select(F.col("b").alias("node"), F.col("b").alias("component")).distinct())
