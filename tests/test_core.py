@@ -1,6 +1,7 @@
 """Worked examples, every registered query against its SQL, and the shape of plans."""
 
 import hashlib
+import os
 from collections import Counter, defaultdict
 
 import pytest
@@ -154,6 +155,22 @@ def test_registered_crawls_reach_all_that_brute_force_reaches(spark):
     assert crawl.breadth_first(chain, spark.createDataFrame([(0,)], "page_id bigint")).count() == 21
 
 
+def _one_file(rows, folder, table):
+    """A folder of the small tables, with ``rows`` in place of one."""
+    import pyarrow.parquet as pq
+
+    for x in os.listdir(SF):
+        if x != f"{table}.parquet":
+            os.symlink(f"{SF}/{x}", folder / x)
+    pq.write_table(rows.toArrow(), folder / f"{table}.parquet")
+
+
+def test_neighbours_multiply_floats_as_sql_does(spark, tmp_path):
+    rows = [(20 * i, [(i * 20 + k) / 1000 for k in range(20)], 0) for i in range(50)]
+    _one_file(spark.createDataFrame(rows, "vec_id bigint, embedding array<float>, label int"), tmp_path, "embeddings")  # 0.017 is 17 thousandths only as a float
+    assert compare(spark, str(tmp_path), "o72_neighbours") is None
+
+
 def test_scans_are_pruned(spark):
     plan = catalog.QUERIES["base_url_code"](spark, SF)._jdf.queryExecution().toString()
     assert "ReadSchema: struct<page_id:bigint,url:string>" in plan
