@@ -165,6 +165,14 @@ def _one_file(rows, folder, table):
     pq.write_table(rows.toArrow(), folder / f"{table}.parquet")
 
 
+def test_crawls_longer_than_their_sql_stop_with_it_and_whole_ones_go_on(spark, tmp_path):
+    one = page_table(spark, SF).crossJoin(spark.range(3)).selectExpr("page_id + id * 1000 AS page_id", "regexp_replace(url, '://[^/]*/', '://one.example.org/') AS url", "html")
+    _one_file(one, tmp_path, "pages")
+    assert compare(spark, str(tmp_path), "crawl_focused_per_host") is None  # five pages of one host a round
+    rounds = Counter(r.round for r in catalog.QUERIES["crawl_focused_per_host_whole"](spark, str(tmp_path)).collect())
+    assert max(rounds) > web.ROUNDS and max(rounds.values()) == 5
+
+
 def test_neighbours_multiply_floats_as_sql_does(spark, tmp_path):
     rows = [(20 * i, [(i * 20 + k) / 1000 for k in range(20)], 0) for i in range(50)]
     _one_file(spark.createDataFrame(rows, "vec_id bigint, embedding array<float>, label int"), tmp_path, "embeddings")  # 0.017 is 17 thousandths only as a float
