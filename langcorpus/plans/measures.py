@@ -218,7 +218,7 @@ def no_blanks(spark, sf):
     given = testing(spark, sf).select("doc_id", F.col("lang").alias("truth"), F.translate("text", " \n", "").alias("text"))
     made = I.char_grams(F.col("text"), 2)
     m = models(spark, sf)
-    ways = {"words": I.identify(given, KEY, m), "characters": I.by_features(given, KEY, made, I.smoothed_costs(_counted(training(spark, sf), made), LANGUAGES), m)}
+    ways = {"words": I.identify(given, KEY, m), "characters": I.by_features(given, KEY, made, I.smoothed_costs(staged(_counted(training(spark, sf), made), "counts"), LANGUAGES), m)}
     out = None
     for method, said in ways.items():
         rows = said.select("doc_id", "lang").join(given.select("doc_id", "truth"), "doc_id")

@@ -192,3 +192,18 @@ def test_bucketed_join_has_no_exchange(spark):
 def test_identification_by_resident_models_is_narrow(spark):
     plan = catalog.QUERIES["identify_docs"](spark, SF)._jdf.queryExecution().optimizedPlan().toString()
     assert "Join" not in plan and "Aggregate" not in plan
+
+
+def test_characters_are_cut_in_one_pass_and_scored_without_a_shuffle(spark):
+    rows = spark.createDataFrame([(0, "a, B\nc"), (1, "x"), (2, "\U00010400ab"), (3, None), (4, "no" * 150_000)], "doc_id bigint, text string")
+    made = identify.char_grams(F.col("text"), 2)
+    got = {r[0]: r[1] for r in rows.filter("doc_id < 4").select("doc_id", made).collect()}
+    assert got == {0: ["ab", "bc"], 1: [], 2: ["\U00010428a", "ab"], 3: None}
+    costs = spark.createDataFrame([("no", [1, 2, 3, 4]), ("ab", [9, 8, 7, 6])], "feature string, costs array<bigint>")
+    models = identify.Models(rows, ("de", "en", "es", "fr"))
+    found = identify.by_features(rows, ["doc_id"], made, costs, models)
+    assert {r.doc_id: (r.lang, r.units) for r in found.collect()} == {0: ("fr", 2), 2: ("fr", 2), 4: ("de", 299_999)}
+    plan = found._jdf.queryExecution().optimizedPlan().toString()
+    assert "Join" not in plan and "Aggregate" not in plan
+    joined = identify.by_features(rows.filter("doc_id < 4"), ["doc_id"], made, costs, identify.Models(rows, models.languages, engine="shuffle"))
+    assert set(joined.collect()) == {r for r in found.collect() if r.doc_id < 4}
