@@ -207,3 +207,12 @@ def test_characters_are_cut_in_one_pass_and_scored_without_a_shuffle(spark):
     assert "Join" not in plan and "Aggregate" not in plan
     joined = identify.by_features(rows.filter("doc_id < 4"), ["doc_id"], made, costs, identify.Models(rows, models.languages, engine="shuffle"))
     assert set(joined.collect()) == {r for r in found.collect() if r.doc_id < 4}
+
+
+def test_rank_profiles_are_compared_without_a_shuffle(spark):
+    docs = spark.createDataFrame([(0, "Ab ab ba"), (1, "12 !"), (2, None), (3, "z")], "doc_id bigint, text string")
+    profiles = spark.createDataFrame([("x", "a", 2), ("x", "b", 1), ("y", "b", 3)], "lang string, feature string, rank int")
+    found = identify.by_rank_profile(docs, ["doc_id"], profiles, ("y", "x"), (1,), 3)  # own: " " 6 times, a and b 3 times
+    assert {r.doc_id: (r.lang, r.distance) for r in found.collect()} == {0: ("x", 5), 3: ("x", 6)}
+    plan = found._jdf.queryExecution().optimizedPlan().toString()
+    assert "Join" not in plan and "Aggregate" not in plan
