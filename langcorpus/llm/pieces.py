@@ -44,26 +44,29 @@ class _Words(dict):
 
     def __missing__(self, word: str) -> bytes:
         ids = self.before.get(word)
-        if ids is None:
-            letters = word.rstrip(_MARKS)
-            plain = letters.isascii()
-            if not (letters.isalpha() if plain else _LATIN.fullmatch(letters)):
-                ids = self.whole([self.blank + word])[0]
-            elif letters != word:
-                ids = self[letters] + self.marks[word[len(letters) :]]
-            else:
-                if self.lowers:
-                    letters = letters.lower()
-                if not plain:
-                    letters = "".join([_LETTERS[b] for b in letters.encode()])
-                ids = array(self.code, [t.id for t in self.tokenize(self.lead + letters)]).tobytes()
-        self[word] = ids
+        if ids is not None:
+            self[word] = ids
+            return ids
+        letters = word.rstrip(_MARKS)
+        plain = letters.isascii()
+        if not (letters.isalpha() if plain else _LATIN.fullmatch(letters)):
+            ids = self.whole([self.blank + word])[0]
+        elif letters != word:
+            ids = self[letters] + self.marks[word[len(letters) :]]
+        else:
+            if self.lowers:
+                letters = letters.lower()
+            if not plain:
+                letters = "".join([_LETTERS[b] for b in letters.encode()])
+            ids = array(self.code, [t.id for t in self.tokenize(self.lead + letters)]).tobytes()
+        if len(word) <= 64:  # longer ones are rare and would not bound the memory
+            self[word] = ids
         return ids
 
     def age(self) -> None:
         """Begin a new generation once this one is full; words of the last one stay at hand."""
         if len(self) > self.keep:
-            self.before = {w: ids for w, ids in self.items() if len(w) <= 64}
+            self.before = dict(self)
             self.clear()
 
 
