@@ -12,6 +12,7 @@ from langcorpus.operators import corpus, crawl, identify, langset
 from langcorpus.operators import curation
 from langcorpus.operators.order import numbered
 from langcorpus.plans import every as catalog
+from langcorpus.plans import catalog as sentence_plans
 from langcorpus.plans import web
 from langcorpus.plans.catalog import pages as page_table
 
@@ -216,3 +217,18 @@ def test_rank_profiles_are_compared_without_a_shuffle(spark):
     assert {r.doc_id: (r.lang, r.distance) for r in found.collect()} == {0: ("x", 5), 3: ("x", 6)}
     plan = found._jdf.queryExecution().optimizedPlan().toString()
     assert "Join" not in plan and "Aggregate" not in plan
+
+
+def test_sentences_are_labelled_without_a_shuffle(spark):
+
+    sf = "/root/testdata/sf0.001"
+    plan = sentence_plans.labelled_sentences(spark, sf)._jdf.queryExecution().executedPlan().toString()
+    assert "Join" not in plan and "hashpartitioning" not in plan
+    held = sentence_plans.models(spark, sf)
+    odd = [(1, "the of and that", ["de", "en"]), (2, "", ["en"]), (3, None, None), (4, "12 34 !", None), (5, "der die und. " * 30 + "the of and " * 30, ["de", "en"]), (6, "the of and", [])]
+    units = spark.createDataFrame(odd, "k bigint, text string, may array<string>")
+    for allowed in (None, "may"):
+        rows = units.filter("k <> 3") if allowed else units
+        narrow = langset.unit_sets(rows, ["k"], held, "text", allowed, keep=("text",)).drop("text")
+        wide = langset.unit_sets(rows, ["k"], held, "text", allowed)
+        assert sorted(map(tuple, narrow.collect())) == sorted(map(tuple, wide.collect()))
