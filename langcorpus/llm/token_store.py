@@ -19,17 +19,19 @@ checksums, as a checksum of a document follows from those of its chunks.
 
 from __future__ import annotations
 
-import hashlib
+import bisect
+import itertools
 import zlib
 from collections.abc import Iterator
+from hashlib import blake2b
 
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from .bulk_pieces import bulk_encoder
 from .common import mix64, new_folder, text_slices
-from .pieces import encoder
 
 WINDOW, LEAST, MOST, CUT_BITS = 16, 64, 1024, 8
 _BASE = np.uint64(0x9E3779B97F4A7C15 | 1)
@@ -59,19 +61,20 @@ class _Powers:
         return cls.up[:n], cls.down[:n]
 
 
-def cut_points(ids: np.ndarray) -> list[int]:
-    """Ends of the chunks of an id stream, content-defined by a rolling hash of the last ``WINDOW`` ids."""
-    n = len(ids)
-    if n <= LEAST:
-        return [n]
-    up, down = _Powers.upto(n)
+def _candidates(ids: np.ndarray) -> np.ndarray:
+    """Places where the rolling hash of the last ``WINDOW`` ids allows a cut after them."""
+    up, down = _Powers.upto(len(ids))
     with np.errstate(over="ignore"):
         sums = np.cumsum(_RANDOM[ids] * down if ids.itemsize == 2 else mix64(ids.astype(np.uint64) + np.uint64(1)) * down, dtype=np.uint64)
         rolled = sums.copy()
         rolled[WINDOW:] -= sums[:-WINDOW]
         rolled *= up
+    return np.flatnonzero(rolled < np.uint64(1 << (64 - CUT_BITS)))
+
+
+def _ends(candidates: list[int], n: int) -> list[int]:
     ends, last = [], 0
-    for c in np.flatnonzero(rolled >> np.uint64(64 - CUT_BITS) == 0).tolist():
+    for c in candidates:
         while c + 1 - last > MOST:
             last += MOST
             ends.append(last)
@@ -86,8 +89,33 @@ def cut_points(ids: np.ndarray) -> list[int]:
     return ends
 
 
+def cut_points(ids: np.ndarray) -> list[int]:
+    """Ends of the chunks of an id stream, content-defined by a rolling hash of the last ``WINDOW`` ids."""
+    return all_cut_points(ids, [0, len(ids)])[0]
+
+
+def all_cut_points(ids: np.ndarray, bounds: list[int], block: int = 1 << 15) -> list[list[int]]:
+    """:func:`cut_points` of each ``ids[a:b]`` between neighbouring bounds.
+
+    Streams are hashed several at a time: no cut is made within ``LEAST`` ids of a stream's start, so the window of
+    one that is made never reaches into the stream before.
+    """
+    out, k, n = [], 0, len(bounds) - 1
+    while k < n:
+        lo = bounds[k]
+        to = max(k + 1, bisect.bisect_right(bounds, lo + block) - 1)
+        found = _candidates(ids[lo : bounds[to]])
+        at = np.searchsorted(found, np.array(bounds[k : to + 1]) - lo).tolist()
+        found = found.tolist()
+        for j in range(k, to):
+            skip = bounds[j] - lo
+            out.append(_ends([c - skip for c in found[at[j - k] : at[j - k + 1]]], bounds[j + 1] - bounds[j]))
+        k = to
+    return out
+
+
 def digest(chunk: bytes) -> bytes:
-    return hashlib.blake2b(chunk, digest_size=16).digest()
+    return blake2b(chunk, digest_size=16).digest()
 
 
 def merkle_root(leaves: list[bytes]) -> bytes:
@@ -100,40 +128,56 @@ def merkle_root(leaves: list[bytes]) -> bytes:
     return level[0]
 
 
+_SENT_TYPES = dict(
+    key=pa.binary(), kind=pa.int32(), doc_id=pa.int64(), n_tokens=pa.int64(), root=pa.binary(), digests=pa.binary(), lengths=pa.binary(), ids=pa.binary()
+)
+
+
+def _sent_rows(n: int, kind: int, **given) -> pa.RecordBatch:
+    given["kind"] = np.full(n, kind, np.int32)
+    columns = [pa.array(given[c], t) if c in given else pa.nulls(n, t) for c, t in _SENT_TYPES.items()]
+    return pa.RecordBatch.from_arrays(columns, list(_SENT_TYPES))
+
+
 def _encode(path: str, end_id: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        enc = encoder(path)
+        enc = bulk_encoder(path)
         end = np.array([end_id], enc.dtype).tobytes()
         sent: set[bytes] = set()
         for batch in batches:
             for lo, hi in text_slices(batch.column(1)):
-                rows: dict[str, list] = {k: [] for k in "key kind doc_id n_tokens root digests lengths ids".split()}
-
-                def put(*values, rows=rows):
-                    for column, v in zip(rows.values(), values, strict=True):
-                        column.append(v)
-
-                part = [x or "" for x in batch.column(1).slice(lo, hi - lo).to_pylist()]
-                for doc_id, raw in zip(batch.column(0).slice(lo, hi - lo).to_pylist(), enc.encode(part), strict=True):
-                    ids = np.frombuffer(raw + end, enc.dtype)
-                    ends = cut_points(ids)
-                    stream, leaves, at = ids.tobytes(), [], 0
+                doc_ids = batch.column(0).slice(lo, hi - lo)
+                raws = enc.encode([x or "" for x in batch.column(1).slice(lo, hi - lo).to_pylist()])
+                stream = end.join([*raws, b""])
+                ids = np.frombuffer(stream, enc.dtype)
+                bounds = [0, *itertools.accumulate(len(x) // ids.itemsize + 1 for x in raws)]
+                cuts = all_cut_points(ids, bounds)
+                chunks, sizes, keys, roots, digests, lengths = [], [], [], [], [], []
+                at = 0
+                for doc_id, first, ends in zip(doc_ids.to_pylist(), bounds, cuts):
+                    leaves = []
                     for e in ends:
-                        chunk = stream[at * ids.itemsize : e * ids.itemsize]
-                        leaves.append(name := digest(chunk))
+                        to = (first + e) * ids.itemsize
+                        chunk = stream[at:to]
+                        leaves.append(name := blake2b(chunk, digest_size=16).digest())
                         if name not in sent:
                             sent.add(name)
-                            put(name, 1, None, None, None, None, None, chunk)
-                        at = e
+                            chunks.append((name, chunk))
+                        at = to
                     if len(sent) > 500_000:  # bounds memory; a chunk sent twice is dropped later
                         sent.clear()
-                    key = digest(b"document" + repr(doc_id).encode())
-                    lengths = np.diff([0, *ends]).astype("<u4").tobytes()
-                    put(key, 0, doc_id, len(ids), merkle_root(leaves), b"".join(leaves), lengths, None)
-                types = [pa.binary(), pa.int32(), pa.int64(), pa.int64(), *[pa.binary()] * 4]
-                yield pa.RecordBatch.from_arrays(
-                    [pa.array(v, t) for v, t in zip(rows.values(), types, strict=True)], list(rows)
-                )
+                    keys.append(digest(b"document" + repr(doc_id).encode()))
+                    roots.append(merkle_root(leaves))
+                    digests.append(b"".join(leaves))
+                    sizes += [b - a for a, b in zip([0, *ends], ends)]
+                    lengths.append(len(ends))
+                sizes = np.array(sizes, "<u4").tobytes()
+                till = [0, *itertools.accumulate(4 * n for n in lengths)]
+                lengths = [sizes[a:b] for a, b in itertools.pairwise(till)]
+                yield _sent_rows(len(raws), key=keys, kind=0, doc_id=doc_ids, n_tokens=np.diff(bounds), root=roots, digests=digests, lengths=lengths)
+                if chunks:
+                    names, parts = zip(*chunks)
+                    yield _sent_rows(len(chunks), key=names, kind=1, ids=parts)
 
     return run
 
@@ -166,7 +210,7 @@ def write_store(docs: DataFrame, tokenizer_path: str, end_id: int, folder: str |
     first = Window.partitionBy("key", "kind").orderBy("doc_id")
     sent = sent.withColumn("copy", F.row_number().over(first)).filter("copy = 1 or kind = 0").drop("copy")
     sent = sent.withColumn("key", F.when(F.col("kind") == 1, F.col("key")))  # documents have no address of their own
-    meta = [(encoder(tokenizer_path).dtype, end_id, tokenizer_path.rsplit("/", 1)[-1])]
+    meta = [(bulk_encoder(tokenizer_path).dtype, end_id, tokenizer_path.rsplit("/", 1)[-1])]
     spark.createDataFrame(meta, "dtype string, end_id int, tokenizer string").coalesce(1).write.parquet(f"{folder}/meta")
     sent.write.option("compression", "zstd").partitionBy("kind").parquet(f"{folder}/sent")
     # The chunk half stays where it was written; recipes are small and are rewritten in doc_id order.
