@@ -232,3 +232,40 @@ def test_sentences_are_labelled_without_a_shuffle(spark):
         narrow = langset.unit_sets(rows, ["k"], held, "text", allowed, keep=("text",)).drop("text")
         wide = langset.unit_sets(rows, ["k"], held, "text", allowed)
         assert sorted(map(tuple, narrow.collect())) == sorted(map(tuple, wide.collect()))
+
+
+def _shuffle_files(spark):
+    blocks = spark.sparkContext._jvm.org.apache.spark.SparkEnv.get().blockManager().diskBlockManager().getAllBlocks()
+    return {str(blocks.apply(i)) for i in range(blocks.size()) if str(blocks.apply(i)).startswith("shuffle_")}
+
+
+@pytest.mark.parametrize("made", ["shuffled", "written"])
+def test_collections_leave_no_shuffle_files(spark, tmp_path, made):
+    import time
+
+    rows = spark.range(0, 3000, 1, 4).select((F.col("id") % 3).cast("string").alias("lang"), F.concat(F.lit("Sentence "), (F.col("id") % 1000).cast("string")).alias("sentence"), F.col("id").alias("doc_id"))
+    gc_before = _shuffle_files(spark)
+    unique = corpus.dedup_sentences(rows, ["doc_id"], "lang").select("lang", "sentence")
+    spark.conf.set("spark.sql.autoBroadcastJoinThreshold", "-1")
+    try:
+        if made == "shuffled":
+            got = corpus.shuffled(unique)
+            plan = got._jdf.queryExecution().toString()
+            assert "SortMergeJoin" not in plan and "token" not in plan  # nothing is moved again, nothing but the answer is stored
+        else:
+            corpus.write_collections(unique, str(tmp_path / "out"), shards=2)
+            got = spark.read.schema("sentence string, lang string").parquet(str(tmp_path / "out"))
+    finally:
+        spark.conf.unset("spark.sql.autoBroadcastJoinThreshold")
+    for _ in range(40):  # files go asynchronously
+        if not _shuffle_files(spark) - gc_before:
+            break
+        time.sleep(0.25)
+    assert not _shuffle_files(spark) - gc_before
+    want = {(str(i % 3), f"Sentence {i % 1000}") for i in range(3000)}
+    found = got.collect()
+    assert len(found) == len(want) and {(r.lang, r.sentence) for r in found} == want
+    if made == "shuffled":
+        for lang in "012":
+            own = sorted((r.place, hashlib.md5(f"42|{r.sentence}".encode()).hexdigest()) for r in found if r.lang == lang)
+            assert [x[0] for x in own] == list(range(1, len(own) + 1)) and [x[1] for x in own] == sorted(x[1] for x in own)
