@@ -4,6 +4,7 @@ import hashlib
 import os
 from collections import Counter, defaultdict
 
+import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
@@ -269,3 +270,28 @@ def test_collections_leave_no_shuffle_files(spark, tmp_path, made):
         for lang in "012":
             own = sorted((r.place, hashlib.md5(f"42|{r.sentence}".encode()).hexdigest()) for r in found if r.lang == lang)
             assert [x[0] for x in own] == list(range(1, len(own) + 1)) and [x[1] for x in own] == sorted(x[1] for x in own)
+
+
+def test_scored_words_take_little_memory(monkeypatch):
+    import tracemalloc
+
+    from langcorpus.operators import resident
+
+    model = object.__new__(resident.Resident)
+    model.n, model.penalty, model.memo = 4, 9, {}
+    model.costs = np.arange(12).reshape(3, 4)
+    model.place = {0: {"w1": 0}, 1: {"w": 1, "7": 2}}
+    words = [f"w{i}" for i in range(20_000)]
+    want = [model.word(w, (1,)).tolist() for w in words]
+    tracemalloc.start()
+    found = model.words(words, (1,)).tolist()
+    del found[:]
+    used = tracemalloc.get_traced_memory()[0]
+    tracemalloc.stop()
+    assert used < 220 * len(words)
+    monkeypatch.setattr(resident, "MOST_MEMO", 100)
+    for lo in (0, 50, 0, 19_000):
+        part = words[lo : lo + 90] * 2
+        assert model.words(part, (1,)).tolist() == [want[i] for i in [*range(lo, lo + 90)] * 2]
+        assert len(model.memo[1,][0]) <= 190
+    assert model.words([], (1,)).shape == (0, 4)
